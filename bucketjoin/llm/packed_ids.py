@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .pieces import piece_table
+from .pieces import GROUP, piece_table
 from .shared import parts, shared_dir
 from .textbytes import chunks, text_column
 
@@ -107,7 +107,7 @@ def write_ids(docs: DataFrame, path: str, tokenizer_path: str, vocabulary: int,
         block, before = 0, 0
         for b in batches:
             data, offs = text_column(b, "text")
-            for lo, hi, d, o in chunks(data, offs):
+            for lo, hi, d, o in chunks(data, offs, GROUP):
                 ids, n = table.ids(d, o)
                 if end_id is not None:
                     ids, n = np.insert(ids, np.cumsum(n), end_id), n + 1

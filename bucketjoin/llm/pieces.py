@@ -3,14 +3,19 @@
 from __future__ import annotations
 
 import os
+from itertools import chain
 
 import numpy as np
 
-from .textbytes import _BYTE, first_and_codes, gather_runs, positional_hash, pretokens, substring_hashes
+from .runs_table import RunsTable
+from .textbytes import _BYTE, chunks, first_and_codes, gather_runs, positional_hash, pretokens, substring_hashes
 
-__all__ = ["PieceTable", "piece_table"]
+__all__ = ["PieceTable", "piece_table", "GROUP"]
 
-MAX_ENTRIES = 400_000
+#: Bytes of documents that are looked up together.
+GROUP = 8 << 20
+
+MAX_ENTRIES = 1_200_000
 
 
 class PieceTable:
@@ -26,48 +31,35 @@ class PieceTable:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.special = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.clear()
-
-    def clear(self) -> None:
-        self.index: dict[int, int] = {}
-        self.counts = np.zeros(1 << 16, np.int64)
-        self.begin = np.zeros(1 << 16, np.int64)
-        self.pool = np.zeros(1 << 18, np.uint32)
-        self.used = 0
-
-    def _add(self, keys: list[int], texts: list[str]) -> None:
-        for lo in range(0, len(texts), 2048):
-            found = [e.ids for e in self.tokenizer.encode_batch(texts[lo : lo + 2048], add_special_tokens=False)]
-            lengths = np.fromiter(map(len, found), np.int64, len(found))
-            flat = np.fromiter((i for ids in found for i in ids), np.uint32, int(lengths.sum()))
-            at = len(self.index)
-            while at + len(found) > len(self.counts):
-                self.counts, self.begin = np.concatenate((self.counts, self.counts * 0)), np.concatenate((self.begin, self.begin * 0))
-            while self.used + len(flat) > len(self.pool):
-                self.pool = np.concatenate((self.pool, self.pool * 0))
-            self.counts[at : at + len(found)] = lengths
-            self.begin[at : at + len(found)] = self.used + np.cumsum(lengths) - lengths
-            self.pool[self.used : self.used + len(flat)] = flat
-            self.used += len(flat)
-            self.index.update(zip(keys[lo : lo + 2048], range(at, at + len(found)), strict=True))
+        self.table = RunsTable(self._encode, MAX_ENTRIES)
+
+    def _encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        lengths, flat = [], []
+        for lo in range(0, len(texts), 4096):
+            found = [e.ids for e in self.tokenizer.encode_batch_fast(texts[lo : lo + 4096], add_special_tokens=False)]
+            lengths.append(np.fromiter(map(len, found), np.int64, len(found)))
+            flat.append(np.fromiter(chain.from_iterable(found), np.uint32, int(lengths[-1].sum())))
+        return np.concatenate(lengths), np.concatenate(flat)
 
     def rows(self, data: np.ndarray, h: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Table row of each pre-token."""
         uniq, at, codes = first_and_codes(h)
-        if len(self.index) + len(uniq) > max(MAX_ENTRIES, 2 * len(uniq)):
-            self.clear()
-        keys = uniq.tolist()
-        get = self.index.get
-        found = [get(k, -1) for k in keys]
-        new = [i for i, r in enumerate(found) if r < 0]
-        if new:
-            raw = data.tobytes()
-            self._add([keys[i] for i in new], [raw[starts[at[i]] : ends[at[i]]].decode() for i in new])
-            found = [get(k) for k in keys]
-        return np.asarray(found, np.int64)[codes]
+
+        def texts(new: np.ndarray) -> list[str]:
+            raw, i = data.tobytes(), at[new]
+            return [raw[s:e].decode() for s, e in zip(starts[i].tolist(), ends[i].tolist(), strict=True)]
+
+        return self.table.rows(uniq, texts)[codes]
 
     def _tokens(self, data: np.ndarray, offs: np.ndarray):
-        starts, ends, ok = pretokens(data, offs)
+        starts, ends, h = [], [], []
+        ok = np.ones(len(offs) - 1, bool)
+        for lo, hi, d, o in chunks(data, offs):
+            s, e, ok[lo:hi] = pretokens(d, o)
+            h.append(substring_hashes(positional_hash(_BYTE[d]), s, e))
+            starts.append(s + offs[lo])
+            ends.append(e + offs[lo])
+        starts, ends, h = (np.concatenate(a) if a else np.zeros(0, np.int64) for a in (starts, ends, h))
         if len(data):
             raw = data.tobytes()
             for s in self.special:
@@ -77,8 +69,7 @@ class PieceTable:
                     at = raw.find(s, at + 1)
         if not ok.all():
             keep = ok[np.searchsorted(offs, starts, side="right") - 1]
-            starts, ends = starts[keep], ends[keep]
-        h = substring_hashes(positional_hash(_BYTE[data]), starts, ends)
+            starts, ends, h = starts[keep], ends[keep], h[keep]
         return starts, ends, h, ok
 
     def _whole(self, data: np.ndarray, offs: np.ndarray, docs: np.ndarray) -> list[list[int]]:
@@ -91,7 +82,7 @@ class PieceTable:
         total = np.zeros(len(starts) + 1, np.int64)
         if len(starts):
             rows = self.rows(data, h, starts, ends)
-            np.cumsum(self.counts[rows], out=total[1:])
+            np.cumsum(self.table.counts[rows], out=total[1:])
         edge = np.searchsorted(starts, offs)
         out = total[edge[1:]] - total[edge[:-1]]
         odd = np.flatnonzero(~ok)
@@ -103,8 +94,8 @@ class PieceTable:
         """All ids, document after document, and the number of each document."""
         starts, ends, h, ok = self._tokens(data, offs)
         rows = self.rows(data, h, starts, ends) if len(starts) else np.zeros(0, np.int64)
-        lengths = self.counts[rows]
-        flat = self.pool[gather_runs(self.begin[rows], lengths)]
+        lengths = self.table.counts[rows].astype(np.int64)
+        flat = self.table.pool[gather_runs(self.table.begin[rows], lengths)]
         total = np.concatenate(([0], np.cumsum(lengths)))
         edge = total[np.searchsorted(starts, offs)]
         n = edge[1:] - edge[:-1]

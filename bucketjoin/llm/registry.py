@@ -31,9 +31,39 @@ def op8_packed_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ids_digest(spark, path)
 
 
+def op5_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontaminate import contaminated
+
+    return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op6_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pieces_viterbi import encode_documents
+
+    return encode_documents(table(spark, sf_dir, "documents"), _tokenizer("piece_bpe_32k.model"))
+
+
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .personal import find_personal_data, train_from_documents
+
+    docs = table(spark, sf_dir, "documents")
+    return find_personal_data(docs, train_from_documents(docs))
+
+
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import score_quality, train_quality
+
+    docs = table(spark, sf_dir, "documents")
+    return score_quality(docs, train_quality(docs, table(spark, sf_dir, "labels")))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_token_counts": op1_token_counts,
+    "op5_benchmark_decontamination": op5_benchmark_decontamination,
+    "op6_sentencepiece": op6_sentencepiece,
     "op8_packed_ids": op8_packed_ids,
+    "op9_personal_data": op9_personal_data,
+    "op10_quality": op10_quality,
 }
 
 ORACLES: dict[str, str] = {}

@@ -15,7 +15,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 __all__ = [
-    "CHUNK", "chunks", "text_column", "mix", "words", "shingles", "pretokens",
+    "CHUNK", "chunks", "weights", "text_column", "mix", "words", "shingles", "pretokens",
     "positional_hash", "substring_hashes", "first_and_codes", "gather_runs",
 ]
 
@@ -61,6 +61,11 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(33))
 
 
+def weights(k: int) -> list[np.uint64]:
+    """Position weights of a sequence of ``k`` hashes."""
+    return [_U(pow(int(_SHINGLE), j, 2**64)) for j in range(k)]
+
+
 def text_column(batch: pa.RecordBatch, name: str) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and int64 offsets of a string column; a null text counts as empty."""
     col = batch.column(batch.schema.get_field_index(name))
@@ -126,10 +131,8 @@ def shingles(h: np.ndarray, doc: np.ndarray, n_docs: int, k: int = 5) -> tuple[n
         return np.zeros(0, np.uint64), np.zeros(0, np.int64)
     count = np.bincount(doc, minlength=n_docs)
     acc = np.zeros(max(len(h) - k + 1, 0), np.uint64)
-    weight = _U(1)
-    for j in range(k):
-        acc += h[j : j + len(acc)] * weight
-        weight = weight * _SHINGLE
+    for j, w in enumerate(weights(k)):
+        acc += h[j : j + len(acc)] * w
     whole = np.flatnonzero(doc[: len(acc)] == doc[k - 1 :][: len(acc)]) if len(acc) else np.zeros(0, np.int64)
     out, of = mix(acc[whole]), doc[whole]
     short = np.flatnonzero((count > 0) & (count < k))
@@ -138,11 +141,7 @@ def shingles(h: np.ndarray, doc: np.ndarray, n_docs: int, k: int = 5) -> tuple[n
         extra = np.empty(len(short), np.uint64)
         with np.errstate(over="ignore"):
             for i, d in enumerate(short):
-                seq, w, s = h[begin[d] : begin[d + 1]], _U(1), _U(int(count[d]) * 7919)
-                for x in seq:
-                    s = s + x * w
-                    w = w * _SHINGLE
-                extra[i] = s
+                extra[i] = (h[begin[d] : begin[d + 1]] * np.array(weights(int(count[d])), np.uint64)).sum() + _U(int(count[d]) * 7919)
         out, of = np.concatenate((out, mix(extra ^ _ODD))), np.concatenate((of, short))
         order = np.argsort(of, kind="stable")
         out, of = out[order], of[order]

@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .pieces import piece_table
+from .pieces import GROUP, piece_table
 from .textbytes import chunks, text_column
 
 __all__ = ["token_counts"]
@@ -33,7 +33,7 @@ def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 512, id_col:
         table = piece_table(tokenizer_path)
         for b in batches:
             data, offs = text_column(b, "text")
-            for lo, hi, d, o in chunks(data, offs):
+            for lo, hi, d, o in chunks(data, offs, GROUP):
                 yield pa.RecordBatch.from_arrays(
                     [b.column(0).slice(lo, hi - lo), pa.array(o[1:] - o[:-1], pa.int64()), pa.array(table.count(d, o), pa.int64())],
                     names=["doc_id", "n_bytes", "n_tokens"],
