@@ -23,6 +23,12 @@ def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents"), _tokenizer("byte_bpe_50k.json"), limit=512)
 
 
+def op7_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .hidden_markov import language_model_scores
+
+    return language_model_scores(table(spark, sf_dir, "documents"))
+
+
 def op8_packed_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packed_ids import ids_digest, new_path, write_ids
 
@@ -31,6 +37,13 @@ def op8_packed_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ids_digest(spark, path)
 
 
+def op4_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .neighbours import search
+
+    rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    return search(rows, rows.where("vec_id % 20 = 0"), k=20)
+
+
 def op5_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .decontaminate import contaminated
 
@@ -59,8 +72,10 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_token_counts": op1_token_counts,
+    "op4_nearest_neighbours": op4_nearest_neighbours,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op6_sentencepiece": op6_sentencepiece,
+    "op7_language_model": op7_language_model,
     "op8_packed_ids": op8_packed_ids,
     "op9_personal_data": op9_personal_data,
     "op10_quality": op10_quality,
