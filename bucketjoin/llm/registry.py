@@ -37,6 +37,12 @@ def op8_packed_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ids_digest(spark, path)
 
 
+def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .set_join import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"), percent=75)
+
+
 def op4_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .neighbours import search
 
@@ -72,6 +78,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_token_counts": op1_token_counts,
+    "op3_ngram_jaccard_join": op3_ngram_jaccard_join,
     "op4_nearest_neighbours": op4_nearest_neighbours,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op6_sentencepiece": op6_sentencepiece,
