@@ -8,11 +8,17 @@ their anchor, wherever they are.
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from .textbytes import _BYTE, mix, positional_hash, substring_hashes
+from .shared import stage
+from .textbytes import _BYTE, chunks, gather_runs, mix, positional_hash, substring_hashes, text_column
 
-__all__ = ["anchored_pieces", "LENGTH", "K"]
+__all__ = ["anchored_pieces", "repeat_groups", "repeated_spans", "remove_repeats", "LENGTH", "K"]
 
 LENGTH, K = 100, 32
 _U = np.uint64
@@ -52,3 +58,278 @@ def anchored_pieces(data: np.ndarray, lo: np.ndarray, hi: np.ndarray, length: in
     text = np.searchsorted(lo, starts, side="right") - 1
     content = mix(substring_hashes(prefix, starts, ends) + (a - starts).astype(np.uint64))
     return text, starts, ends, a, h[a], content
+
+
+def suffix_intervals(suffixes: np.ndarray, left: np.ndarray, least: int):
+    """Maximal repeats among sorted suffixes: a scan of the common-prefix interval tree.
+
+    ``suffixes`` are equally wide byte rows (zero padded, see ``width`` in
+    :func:`repeat_groups`), sorted; ``left`` is the byte before each, or a negative
+    number that differs from row to row where a text begins.  Yields
+    ``(length, begin, end, children)`` for each interval whose common prefix has at
+    least ``least`` bytes and whose left extensions differ, children before
+    parents.  Kept apart from the marking so that all occurrences can be listed.
+    """
+    lcp = common_prefixes(suffixes)
+    stack: list[list] = []  # length, begin, left byte shared so far or None
+    for i in range(1, len(lcp) + 1):
+        depth = int(lcp[i]) if i < len(lcp) else 0
+        begin, shared = i - 1, int(left[i - 1])
+        while stack and stack[-1][0] > depth:
+            length, begin, inner = stack.pop()
+            shared = inner if inner == shared else None
+            if length >= least and shared is None:
+                yield length, begin, i
+            if stack and stack[-1][0] > depth:
+                stack[-1][2] = stack[-1][2] if stack[-1][2] == shared else None
+                shared = stack[-1][2]
+        if depth >= least:
+            if stack and stack[-1][0] == depth:
+                stack[-1][2] = stack[-1][2] if stack[-1][2] == shared else None
+            else:
+                stack.append([depth, begin, shared])
+
+
+def common_prefixes(rows: np.ndarray) -> np.ndarray:
+    """Length of the common prefix of each sorted row with the row before it (0 for the first)."""
+    out = np.zeros(len(rows), np.int64)
+    if len(rows) > 1:
+        differ = rows[1:] != rows[:-1]
+        out[1:] = np.where(differ.any(axis=1), differ.argmax(axis=1), rows.shape[1])
+    return out
+
+
+def repeat_groups(data: np.ndarray, begin: np.ndarray, end: np.ndarray, least: int = LENGTH):
+    """Maximal repeats of at least ``least`` bytes in the texts [begin, end): ``(length, positions)`` with all occurrences.
+
+    The suffix array covers the suffixes that hold at least ``least`` bytes of
+    their text.  Common prefixes never pass the end of a text.
+    """
+    starts, remaining, rows, left, order = _suffix_array(data, begin, end, least)
+    if not len(starts):
+        return
+    for length, i, j in suffix_intervals(rows, left, least):
+        yield length, np.sort(starts[i:j])
+
+
+def _suffix_array(data, begin, end, least):
+    count = np.maximum(end - begin - least + 1, 0)
+    starts = np.repeat(begin, count) + np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
+    stop = np.repeat(end, count)
+    if not len(starts):
+        return starts, stop, np.zeros((0, 0), np.uint16), starts, starts
+    size = int((end - begin).max())
+    # Only suffixes that share their first bytes with another one can lie in an interval.
+    prefix = positional_hash(_BYTE[data])
+    head = substring_hashes(prefix, starts, starts + least)
+    _, code, n = np.unique(head, return_inverse=True, return_counts=True)
+    keep = n[code] > 1
+    starts, stop, first = starts[keep], stop[keep], (starts == np.repeat(begin, count))[keep]
+    if not len(starts):
+        return starts, stop, np.zeros((0, 0), np.uint16), starts, starts
+    at = starts.astype(np.int32)[:, None] + np.arange(size, dtype=np.int32)
+    inside = at < stop.astype(np.int32)[:, None]
+    rows = np.where(inside, data[np.minimum(at, len(data) - 1)].astype(np.uint16) + 1, 0).astype(">u2")
+    order = np.argsort(rows.view(f"S{2 * size}").ravel(), kind="stable")
+    starts, stop, rows, first = starts[order], stop[order], rows[order].astype(np.uint16), first[order]
+    ends = rows == 0  # the end of a text equals nothing, not even another end
+    rows = np.where(ends, (300 + np.arange(len(rows)) % 60000).astype(np.uint16)[:, None], rows)
+    left = np.where(first, -1 - np.arange(len(starts)), data[np.maximum(starts - 1, 0)].astype(np.int64))
+    return starts, stop, rows, left, order
+
+
+def later_spans(data: np.ndarray, begin: np.ndarray, end: np.ndarray, place: np.ndarray, least: int = LENGTH):
+    """Spans of repeats that also occur at a smaller place: positions in ``data`` and lengths.
+
+    ``place`` is the rank of each byte position's occurrence in corpus order.  An
+    interval hands only its earliest suffix on to the enclosing one: the others
+    are marked with the longer common prefix already.
+    """
+    starts, _, rows, left, _ = _suffix_array(data, begin, end, least)
+    if not len(starts):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    rank = place[starts].tolist()
+    skip = list(range(len(starts) + 1))  # each row's next row that is still a candidate
+    out_at, out_len = [], []
+
+    def nxt(i):
+        while skip[i] != i:
+            skip[i] = skip[skip[i]]
+            i = skip[i]
+        return i
+
+    for length, i, j in suffix_intervals(rows, left, least):
+        members, k = [], nxt(i)
+        while k < j:
+            members.append(k)
+            k = nxt(k + 1)
+        best = min(members, key=rank.__getitem__)
+        for m in members:
+            if m != best:
+                out_at.append(m)
+                out_len.append(length)
+                skip[m] = m + 1
+    return starts[np.array(out_at, np.int64)], np.array(out_len, np.int64)
+
+
+_INDEX = "doc_id long, s long, e long, k int, a long, c long"
+
+
+def _index(batches):
+    """Anchored pieces of whole texts, without their bytes."""
+    for b in batches:
+        data, offs = text_column(b, "text")
+        ids = b.column(b.schema.get_field_index("doc_id")).to_numpy(zero_copy_only=False)
+        for lo, hi, part, o in chunks(data, offs):
+            for base, seg, s0, s1 in _segments(part, o):
+                t, s, e, a, h, c = anchored_pieces(seg, s0, s1)
+                if not len(t):
+                    continue
+                d = np.searchsorted(o, s + base, side="right") - 1
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(x) for x in (ids[lo + d].astype(np.int64), s + base - o[d], e + base - o[d], (a - s).astype(np.int32), h.view(np.int64), c.view(np.int64))],
+                    names=["doc_id", "s", "e", "k", "a", "c"],
+                )
+
+
+def _segments(part: np.ndarray, o: np.ndarray, size: int = 1 << 20):
+    """Cut a chunk so that positions fit; neighbours overlap by one string less a byte."""
+    if len(part) < 2 * size:
+        yield 0, part, o[:-1], o[1:]
+        return
+    for base in range(0, max(len(part) - LENGTH + 1, 1), size):
+        stop = min(base + size + LENGTH - 1, len(part))
+        lo = np.clip(o[:-1], base, stop) - base
+        hi = np.clip(o[1:], base, stop) - base
+        some = hi > lo
+        yield base, part[base:stop], lo[some], hi[some]
+
+
+def _bytes_of(batches):
+    """Bytes of the wanted pieces ``w`` of each text."""
+    for b in batches:
+        data, offs = text_column(b, "text")
+        ids = b.column(b.schema.get_field_index("doc_id")).to_pylist()
+        raw = data.tobytes()
+        docs, rows = [], b.column(b.schema.get_field_index("w")).to_pylist()
+        out: dict[str, list] = {n: [] for n in ("doc_id", "s", "a", "hot", "piece")}
+        for i, w in enumerate(rows):
+            for x in w or ():
+                out["doc_id"].append(ids[i])
+                out["s"].append(x["s"])
+                out["a"].append(x["a"])
+                out["hot"].append(x["hot"])
+                out["piece"].append(raw[offs[i] + x["s"] : offs[i] + x["e"]])
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(out["doc_id"], pa.int64()), pa.array(out["s"], pa.int64()), pa.array(out["a"], pa.int64()), pa.array(out["hot"], pa.bool_()), pa.array(out["piece"], pa.binary())],
+            names=["doc_id", "s", "a", "hot", "piece"],
+        )
+
+
+def _pieces_of(table):
+    col = table.column("piece").combine_chunks() if isinstance(table.column("piece"), pa.ChunkedArray) else table.column("piece")
+    col = col.cast(pa.large_binary())
+    offs = np.frombuffer(col.buffers()[1], np.int64, len(col) + 1, col.offset * 8)
+    data = np.frombuffer(col.buffers()[2], np.uint8)[offs[0] : offs[-1]]
+    return data, offs - offs[0], table.column("doc_id").to_numpy(), table.column("s").to_numpy()
+
+
+def _bins(batches, rows: int = 2048):
+    """Later occurrences in bins that arrive sorted by anchor; a bin is held whole, it is bounded."""
+    rest = None
+    for b in batches:
+        t = pa.Table.from_batches([b])
+        t = t if rest is None else pa.concat_tables([rest, t])
+        a = t.column("a").to_numpy()
+        edge = np.append(0, np.flatnonzero(a[1:] != a[:-1]) + 1)  # the last bin may go on in the next batch
+        lo = 0
+        while edge[-1] - lo >= rows:
+            hi = int(edge[np.searchsorted(edge, lo + rows)])
+            yield from _spans_of(t.slice(lo, hi - lo))
+            lo = hi
+        rest = t.slice(lo)
+    if rest is not None:
+        yield from _spans_of(rest)
+
+
+def _spans_of(t):
+    if not t.num_rows:
+        return
+    data, offs, doc, s = _pieces_of(t)
+    owner = np.repeat(np.arange(len(doc)), np.diff(offs))
+    inner = np.arange(len(data)) - offs[:-1][owner]
+    rank = np.empty(len(data), np.int64)  # corpus order of every byte position
+    rank[np.lexsort((s[owner] + inner, doc[owner]))] = np.arange(len(data))
+    at, length = later_spans(data, offs[:-1], offs[1:], rank)
+    p = np.searchsorted(offs, at, side="right") - 1
+    b = s[p] + at - offs[p]
+    yield pa.RecordBatch.from_arrays([pa.array(doc[p]), pa.array(b), pa.array(b + length)], names=["doc_id", "b", "e"])
+
+
+def _strings(batches):
+    """Two hashes of every string of the pieces of hot bins."""
+    for t in batches:
+        if not t.num_rows:
+            continue
+        data, offs, doc, s = _pieces_of(t)
+        count = np.maximum(np.diff(offs) - LENGTH + 1, 0)
+        at = gather_runs(offs[:-1], count)
+        p = np.repeat(np.arange(len(doc)), count)
+        x = substring_hashes(positional_hash(_BYTE[data]), at, at + LENGTH)
+        y = substring_hashes(positional_hash(_BYTE[data ^ 0x5A]), at, at + LENGTH)
+        yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(y.view(np.int64)), pa.array(doc[p]), pa.array(s[p] + at - offs[p])], names=["x", "y", "doc_id", "b"])
+
+
+def _digest(batches):
+    for b in batches:
+        data, offs = text_column(b, "text")
+        spans = b.column(b.schema.get_field_index("spans")).to_pylist()
+        rows = []
+        for i, sp in enumerate(spans):
+            text = data[offs[i] : offs[i + 1]]
+            gone = np.zeros(len(text) + 1, np.int32)
+            if sp:
+                np.add.at(gone, [x["b"] for x in sp], 1)
+                np.add.at(gone, [x["e"] for x in sp], -1)
+            gone = np.cumsum(gone[:-1]) > 0
+            runs = int((gone & ~np.concatenate(([False], gone[:-1]))).sum()) if len(gone) else 0
+            rows.append((len(text), int(gone.sum()), runs, hashlib.sha256(text[~gone].tobytes()).hexdigest()))
+        cols = list(zip(*rows)) if rows else [[], [], [], []]
+        yield pa.RecordBatch.from_arrays(
+            [b.column(b.schema.get_field_index("doc_id")).cast(pa.int64()), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3], pa.string())],
+            names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"],
+        )
+
+
+def repeated_spans(docs: DataFrame, hot: int = 2000) -> DataFrame:
+    """``doc_id, b, e``: spans of bytes covered by a string that also starts earlier.
+
+    Pieces of equal content collapse first, so copies never reach a bin.  A bin of
+    more than ``hot`` different pieces is not held in one task: its strings are
+    hashed and grouped instead, which gives the same spans.
+    """
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    pieces, _ = stage(docs.where("octet_length(text) >= 100").mapInArrow(_index, _INDEX), "pieces")
+    first = pieces.groupBy("a", "c").agg(F.min(F.struct("doc_id", "s", "e")).alias("f"), F.count("*").alias("n"))
+    copies = pieces.join(first.where("n > 1"), ["a", "c"]).where("doc_id <> f.doc_id or s <> f.s").select("doc_id", F.col("s").alias("b"), "e")
+    several = first.groupBy("a").agg(F.count("*").alias("kinds")).where("kinds > 1")
+    wanted = first.join(several, "a").select("f.doc_id", F.struct("f.s", "f.e", "a", (F.col("kinds") > hot).alias("hot")).alias("w"))
+    per_doc = wanted.groupBy("doc_id").agg(F.collect_list("w").alias("w"))
+    held, _ = stage(docs.join(per_doc, "doc_id").mapInArrow(_bytes_of, "doc_id long, s long, a long, hot boolean, piece binary"), "bins")
+    cold = held.where("not hot").repartition("a").sortWithinPartitions("a").mapInArrow(_bins, "doc_id long, b long, e long")
+    strings = held.where("hot").mapInArrow(_strings, "x long, y long, doc_id long, b long")
+    least = strings.groupBy("x", "y").agg(F.min(F.struct("doc_id", "b")).alias("f"), F.count("*").alias("n")).where("n > 1")
+    warm = strings.join(least, ["x", "y"]).where("doc_id <> f.doc_id or b <> f.b").select("doc_id", "b", (F.col("b") + LENGTH).alias("e"))
+    return copies.unionByName(cold).unionByName(warm)
+
+
+def remove_repeats(docs: DataFrame) -> DataFrame:
+    """Per document what is left after removing each byte of a string of 100 bytes that starts earlier.
+
+    A null text is empty; texts under 100 bytes keep everything; rows that share a
+    ``doc_id`` are one place in corpus order; an empty table gives no rows; columns
+    but ``doc_id`` and ``text`` are not read.
+    """
+    spans = repeated_spans(docs).groupBy("doc_id").agg(F.collect_list(F.struct("b", "e")).alias("spans"))
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    return base.join(spans, "doc_id", "left").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
