@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import stage
+from .shared import drop, release, stage
 from .textbytes import _BYTE, chunks, gather_runs, mix, positional_hash, substring_hashes, text_column
 
 __all__ = ["anchored_pieces", "repeat_groups", "repeated_spans", "remove_repeats", "LENGTH", "K"]
@@ -308,14 +308,20 @@ def repeated_spans(docs: DataFrame, hot: int = 2000) -> DataFrame:
     more than ``hot`` different pieces is not held in one task: its strings are
     hashed and grouped instead, which gives the same spans.
     """
+    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    pieces, _ = stage(docs.where("octet_length(text) >= 100").mapInArrow(_index, _INDEX), "pieces")
-    first = pieces.groupBy("a", "c").agg(F.min(F.struct("doc_id", "s", "e")).alias("f"), F.count("*").alias("n"))
-    copies = pieces.join(first.where("n > 1"), ["a", "c"]).where("doc_id <> f.doc_id or s <> f.s").select("doc_id", F.col("s").alias("b"), "e")
+    pieces, pieces_path = stage(docs.where("octet_length(text) >= 100").mapInArrow(_index, _INDEX), "pieces")
+    first, first_path = stage(pieces.groupBy("a", "c").agg(F.min(F.struct("doc_id", "s", "e")).alias("f"), F.count("*").alias("n")), "first")
+    release(spark)
+    copies, _ = stage(pieces.join(first.where("n > 1").select("a", "c", "f"), ["a", "c"]).where("doc_id <> f.doc_id or s <> f.s").select("doc_id", F.col("s").alias("b"), "e"), "copies")
+    drop(spark, pieces_path)
+    release(spark)
     several = first.groupBy("a").agg(F.count("*").alias("kinds")).where("kinds > 1")
-    wanted = first.join(several, "a").select("f.doc_id", F.struct("f.s", "f.e", "a", (F.col("kinds") > hot).alias("hot")).alias("w"))
+    wanted = first.select("a", "f").join(several, "a").select("f.doc_id", F.struct("f.s", "f.e", "a", (F.col("kinds") > hot).alias("hot")).alias("w"))
     per_doc = wanted.groupBy("doc_id").agg(F.collect_list("w").alias("w"))
     held, _ = stage(docs.join(per_doc, "doc_id").mapInArrow(_bytes_of, "doc_id long, s long, a long, hot boolean, piece binary"), "bins")
+    drop(spark, first_path)
+    release(spark)
     cold = held.where("not hot").repartition("a").sortWithinPartitions("a").mapInArrow(_bins, "doc_id long, b long, e long")
     strings = held.where("hot").mapInArrow(_strings, "x long, y long, doc_id long, b long")
     least = strings.groupBy("x", "y").agg(F.min(F.struct("doc_id", "b")).alias("f"), F.count("*").alias("n")).where("n > 1")
