@@ -24,7 +24,7 @@ class CollisionIndex:
     ``sqrt(longest**2 - |x|**2)``, which is 0 for queries.
     """
 
-    def __init__(self, vectors: np.ndarray, longest: float, lines: int = 160, threshold: float = 0.5, verify: float = 0.1, start: float = 0.6, widen: float = 1.1, seed: int = 17):
+    def __init__(self, vectors: np.ndarray, longest: float, lines: int = 160, threshold: float = 0.5, verify: float = 0.2, start: float = 0.6, widen: float = 1.1, seed: int = 17):
         self.x = vectors
         n, d = vectors.shape
         scale = longest or 1.0
