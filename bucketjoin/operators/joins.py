@@ -6,19 +6,21 @@ joins of equal buckets for every join type.  Null keys go to bucket 0.
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.basis import Memory, PartitionBasis, min_buckets, split_oversized
 from . import filters
 
-__all__ = ["JoinSpec", "staged", "partition_first", "resident_bucket", "sort_merge", "hashed_loops", "nested_loops", "index_loops", "engine_default", "auto", "METHODS"]
+__all__ = ["JoinSpec", "staged", "partition_first", "resident_bucket", "sort_merge", "sort_merge_materialized", "drop_materialized", "hashed_loops", "nested_loops", "index_loops", "engine_default", "auto", "METHODS"]
 
 _S_KEPT = {"right", "full", "right_anti"}
 MAX_BLOCKS = 64
+_STORED: list[str] = []
 
 
 @dataclass(frozen=True)
@@ -110,22 +112,50 @@ def sort_merge(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory | None =
     return _join(r.hint("merge"), _filtered(r, s, spec, bits), spec)
 
 
+def sort_merge_materialized(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory | None = None, bits: int = 0, buckets: int = 8, **_) -> DataFrame:
+    """Write both inputs sorted, in buckets of the keys, and merge the stored tables without another exchange.
+
+    The tables stay in the warehouse until :func:`drop_materialized`.
+    """
+    spark = r.sparkSession
+    stored = []
+    for side, keys in ((r, spec.rkeys), (_filtered(r, s, spec, bits), spec.skeys)):
+        name = f"sorted_{uuid.uuid4().hex}"
+        side.repartition(buckets, *keys).write.bucketBy(buckets, *keys).sortBy(*keys).format("parquet").saveAsTable(name)
+        _STORED.append(name)
+        stored.append(spark.table(name))
+    return _join(stored[0].hint("merge"), stored[1], spec)
+
+
+def drop_materialized(spark: SparkSession) -> None:
+    """Remove the sorted tables of all materialized joins so far."""
+    while _STORED:
+        spark.sql(f"DROP TABLE IF EXISTS {_STORED.pop()}")
+
+
 def hashed_loops(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bits: int = 0, r_rows: int | None = None) -> DataFrame:
     """Memory-sized blocks of ``r``, each a hash table that all of ``s`` is scanned against.
 
     With a bit vector the roles are swapped: ``s`` filters ``r``, which saves blocks.
     Blocks are cut by a hash of the whole row, so that duplicates of a key spread.
     """
-    if spec.how not in ("inner", "right_semi", "left_semi"):
-        raise ValueError("block loops are offered for inner and left semi joins")
-    if bits and not spec.null_safe:
+    if spec.how in ("right", "full"):  # rows of s without a partner are found once, against all keys of r
+        inner = hashed_loops(r, s, JoinSpec(spec.rkeys, spec.skeys, "inner" if spec.how == "right" else "left", spec.null_safe), mem, 0, r_rows)
+        keys = r.select(*spec.rkeys).distinct()
+        alone = _join(s, keys, JoinSpec(spec.skeys, spec.rkeys, "left_anti", spec.null_safe))
+        return inner.unionAll(alone.select(*[F.lit(None).cast(f.dataType).alias(f.name) for f in r.schema.fields], *s.columns))
+    if spec.how not in ("inner", "left", "left_semi", "left_anti"):
+        raise ValueError(f"no block loops for {spec.how}")
+    if bits and not spec.null_safe and spec.how in ("inner", "left_semi"):
         r = filters.apply(r, list(spec.rkeys), filters.build(s, list(spec.skeys), bits))
         r_rows = None
     blocks = min_buckets(r.count() if r_rows is None else r_rows, mem)
     if blocks > MAX_BLOCKS:
         raise ValueError(f"{blocks} scans of the larger input: use another method")
     rb = r.withColumn("_block", F.pmod(F.xxhash64(*[F.col(c) for c in r.columns]), F.lit(blocks)))
-    if spec.how == "left_semi":
+    if spec.how == "left":  # each row of r is in one block and meets all of s
+        return reduce(DataFrame.unionAll, [_join(rb.where(F.col("_block") == i).hint("shuffle_hash"), s, spec).select(*_columns(r, s, spec)) for i in range(blocks)])
+    if spec.how in ("left_semi", "left_anti"):
         s = s.select(*spec.skeys).distinct()
         return reduce(DataFrame.unionAll, [_join(rb.where(F.col("_block") == i), s.hint("shuffle_hash"), spec).select(*r.columns) for i in range(blocks)])
     cols = _columns(r, s, spec)
@@ -170,6 +200,6 @@ def auto(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bits: int = 0,
 
 
 METHODS = {
-    "staged": staged, "partition_first": partition_first, "resident_bucket": resident_bucket, "sort_merge": sort_merge,
+    "staged": staged, "partition_first": partition_first, "resident_bucket": resident_bucket, "sort_merge": sort_merge, "sort_merge_materialized": sort_merge_materialized,
     "hashed_loops": hashed_loops, "nested_loops": nested_loops, "engine_default": engine_default, "auto": auto,
 }

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..plans.basis import Memory, PartitionBasis, min_buckets
 from .joins import JoinSpec, partition_first
 
-__all__ = ["scatter", "stripe", "cluster", "directory", "route", "balance", "network", "parallel_partition_first", "parallel_resident_bucket", "plan_parallelism"]
+__all__ = ["scatter", "stripe", "cluster", "directory", "route", "balance", "network", "parallel_partition_first", "parallel_resident_bucket", "plan_parallelism", "nodes_touched", "rebalance"]
 
 
 def scatter(df: DataFrame, nodes: int, keys: list[str], kind: str = "wide", seed: int = 1) -> DataFrame:
@@ -73,3 +73,17 @@ def plan_parallelism(r_rows: int, mem: Memory, nodes: int, load: float = 0.0, lo
     use = 1 if r_rows <= small else max(1, free // 2) if low_priority else free
     buckets = max(buckets, use)
     return use, {b: b % use for b in range(buckets)}
+
+
+def nodes_touched(placed: DataFrame, key: str, lo, hi) -> DataFrame:
+    """``nodes, owners``: nodes in all, and those that hold rows with a key in [lo, hi]."""
+    hit = F.when(F.col(key).between(F.lit(lo), F.lit(hi)), F.col("home_node"))
+    return placed.agg(F.count_distinct("home_node").alias("nodes"), F.count_distinct(hit).alias("owners"))
+
+
+def rebalance(entries: DataFrame, tolerance: float = 1.25) -> DataFrame:
+    """``home_node, n_rows, action``: clusters to split or to merge; ``entries`` has one row per node."""
+    mean = entries.agg(F.avg("n_rows").alias("_mean"))
+    ratio = F.col("n_rows") / F.col("_mean")
+    act = F.when(ratio > tolerance, "split").when(ratio < 1 / (2 * tolerance), "merge").otherwise("keep")
+    return entries.join(F.broadcast(mean)).select("home_node", "n_rows", act.alias("action"))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import DOMAIN, hash_of
 
-__all__ = ["Memory", "PartitionBasis", "min_buckets", "tune_buckets", "bucket_sizes", "split_oversized"]
+__all__ = ["Memory", "PartitionBasis", "min_buckets", "tune_buckets", "bucket_sizes", "split_oversized", "rehash"]
 
 
 @dataclass(frozen=True)
@@ -120,3 +120,13 @@ def split_oversized(df: DataFrame, keys: list[str], basis: PartitionBasis, mem:
         basis = PartitionBasis(tuple(sorted({*basis.cuts, *more})), basis.kind, basis.seed)
     sizes = {r.bucket_id: r.n_rows for r in bucket_sizes(df, keys, basis).collect()}
     return basis, {b for b, n in sizes.items() if not mem.fits(n)}
+
+
+def rehash(df: DataFrame, keys: list[str], basis: PartitionBasis, mem: Memory, seeds: tuple[int, ...] = (0, 1, 2)) -> tuple[PartitionBasis, bool]:
+    """Cut everything again with another hash and, where none helps, more buckets: the costly remedy. Returns whether all buckets fit."""
+    for n in (basis.n, basis.n * 2, basis.n * 4):
+        for seed in seeds:
+            new = PartitionBasis.equal(n, basis.kind if basis.kind != "identity" else "portable", seed)
+            if mem.fits(bucket_sizes(df, keys, new).agg(F.max("n_rows")).first()[0] or 0):
+                return new, True
+    return new, False

@@ -47,7 +47,7 @@ _EVENTS = joins.JoinSpec(("k",), ("event_id",))
 
 def _register_methods() -> None:
     for name, method in joins.METHODS.items():
-        for ratio in ((0.3,) if name in ("sort_merge", "nested_loops", "engine_default", "auto") else (0.1, 0.5, 1.2)):
+        for ratio in ((0.3,) if name in ("sort_merge", "sort_merge_materialized", "nested_loops", "engine_default", "auto") else (0.1, 0.5, 1.2)):
             tag = "" if ratio == 0.3 else f"_m{int(ratio * 100)}"
 
             def w1(spark, d, method=method, ratio=ratio):
@@ -91,7 +91,7 @@ def _register_types() -> None:
     words = {"inner": "JOIN", "left": "LEFT JOIN", "right": "RIGHT JOIN", "full": "FULL JOIN", "left_semi": "SEMI JOIN", "left_anti": "ANTI JOIN"}
     for how, word in words.items():
         cols = _O if how in ("left_semi", "left_anti") else f"{_O}, {_L}"
-        for name in ("partition_first", "resident_bucket", "staged", "sort_merge"):
+        for name in ("partition_first", "resident_bucket", "staged", "sort_merge", "hashed_loops"):
 
             def fk(spark, d, how=how, name=name):
                 r, s = _fk(spark, d)

@@ -1,10 +1,10 @@
 import duckdb
 import pytest
 
-from bucketjoin import workloads
+from bucketjoin import workloads, workloads_more  # noqa: F401
 from bucketjoin.plans import cost
 
-TABLES = "region nation customer orders lineitem events".split()
+TABLES = "region nation customer supplier part orders lineitem events documents labels".split()
 
 
 @pytest.fixture(scope="module")
