@@ -271,6 +271,11 @@ def _labelled(members: DataFrame, comp: DataFrame) -> DataFrame:
     return members.join(comp.select(F.col("id").alias("sid"), F.col("component").alias("c0")), "sid", "left").select("key", "sid", F.coalesce("c0", "sid").alias("c"))
 
 
+def _as_links(comp: DataFrame) -> DataFrame:
+    """The components found so far as links to their smallest id, so that later runs do not walk their links again."""
+    return comp.where("id <> component").select(F.col("component").alias("a"), F.col("id").alias("b"))
+
+
 def _open_groups(members: DataFrame) -> DataFrame:
     """Groups that still hold more than one component, with their size."""
     return members.groupBy("key").agg(F.count("*").alias("size"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("key", "size")
@@ -326,14 +331,14 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
     open_ = kept(_open_groups(named), "open")
     near = _across(named.join(open_.where(F.col("size") <= small), "key"))
     far = _other_stars(named.join(open_.where(F.col("size") > small), "key"), 1)
-    links = kept(links.unionByName(_verify(near.unionByName(far).distinct(), reps, texts, percent)), "links")
+    links = kept(_as_links(comp).unionByName(_verify(near.unionByName(far).distinct(), reps, texts, percent)), "links")
     comp, path = connected_components(links)
     made.append(path)
 
     named = _labelled(members, comp)
     still = _open_groups(named).where(F.col("size") > small)
     hot = kept(named.join(still, "key").select("sid").distinct(), "hot")
-    links = kept(links.unionByName(_verify(_prefix_pairs(texts, reps, hot, comp), reps, texts, percent)), "links")
+    links = kept(_as_links(comp).unionByName(_verify(_prefix_pairs(texts, reps, hot, comp), reps, texts, percent)), "links")
     comp2, _ = connected_components(links)
 
     # ids per class: the smallest doc_id of a component's classes
