@@ -12,6 +12,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -153,12 +154,71 @@ def _bitmap(bench: DataFrame) -> np.ndarray:
     return np.unpackbits(out.view(np.uint8), bitorder="little").reshape(-1, 8).dot(1 << np.arange(8)).astype(np.uint8)
 
 
+def counted(row_of: np.ndarray, a: np.ndarray, b: np.ndarray, occ: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which windows count, and which change a value.
+
+    ``row_of, a, b`` are slots: their window, the item's value and the document's;
+    ``occ`` is each window's occurrence.  A window that changes no value always
+    counts.  Among the windows of an occurrence that change one, each value stands
+    for what most of them give it, and the windows that agree with this count.
+    """
+    n = len(occ)
+    changed = np.bincount(row_of, a != b, n) > 0
+    own = changed[row_of]
+    row_of, a, b = row_of[own], a[own], b[own]
+    order = np.lexsort((b, a, row_of))
+    row_of, a, b = row_of[order], a[order], b[order]
+    new = np.ones(len(a), bool)
+    new[1:] = (row_of[1:] != row_of[:-1]) | (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+    row_of, a, b = row_of[new], a[new], b[new]
+    split = np.zeros(n, bool)  # windows that give one value two
+    split[row_of[1:][(row_of[1:] == row_of[:-1]) & (a[1:] == a[:-1])]] = True
+    whole = ~split[row_of]
+    row_of, a, b = row_of[whole], a[whole], b[whole]
+    ok = ~split
+    if len(a):
+        order = np.lexsort((b, a, occ[row_of]))
+        row_of, a, b = row_of[order], a[order], b[order]
+        value = np.ones(len(a), bool)
+        value[1:] = (occ[row_of[1:]] != occ[row_of[:-1]]) | (a[1:] != a[:-1])
+        pair = value.copy()
+        pair[1:] |= b[1:] != b[:-1]
+        pair_of, value_of = np.cumsum(pair) - 1, np.cumsum(value)[pair] - 1
+        size = np.bincount(pair_of)
+        best = np.lexsort((np.arange(len(size)), -size, value_of))
+        first = np.ones(len(best), bool)
+        first[1:] = value_of[best[1:]] != value_of[best[:-1]]
+        chosen = np.zeros(len(size), bool)
+        chosen[best[first]] = True
+        ok[row_of[~chosen[pair_of]]] = False
+    return ok, changed
+
+
+_OCCURRENCE_DDL = "doc_id long, item_id long, at array<int>, changed boolean"
+
+
+def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The windows that count of each occurrence, and whether it changes a value."""
+    for batch in batches:
+        w = batch.column(2)
+        occ = np.repeat(np.arange(len(w)), pc.list_value_length(w).to_numpy(zero_copy_only=False))
+        item_pos, item_slots, slots = w.flatten().flatten()
+        row_of = np.repeat(np.arange(len(occ)), pc.list_value_length(slots).to_numpy(zero_copy_only=False))
+        ok, changed = counted(row_of, item_slots.flatten().to_numpy(), slots.flatten().to_numpy(), occ)
+        any_changed = np.bincount(occ, changed, len(w)) > 0
+        size = np.bincount(occ[ok], minlength=len(w))
+        at = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))), pa.int32()), item_pos.filter(pa.array(ok)))
+        out = pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), at, pa.array(any_changed)], names=["doc_id", "item_id", "at", "changed"])
+        yield out.filter(pa.array(size > 0))
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, broadcast_rows: int = 500_000) -> DataFrame:
     """``doc_id, item_id, matched, windows, coverage, reparameterised`` of each leaked item.
 
     An item counts as leaked if at least ``coverage`` of its template windows occur
-    in the document, in occurrences that map each slot value of the item to one
-    value; ``reparameterised`` tells whether every occurrence changes some value.  Items of fewer words than
+    in the document, with the item's own slot values or, among the windows of an
+    occurrence that change some, with one value for each of the item's;
+    ``reparameterised`` tells whether every occurrence changes some value.  Items of fewer words than
     the window match as a whole, provided half of their words are literal; items
     without such a window (empty, null, only placeholders) match nothing.  Repeated
     rows of a document or item count once; null ids are kept as an id of their own.
@@ -177,14 +237,11 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, b
     right = F.broadcast(right) if n <= broadcast_rows else right
     hits = found.withColumnRenamed("key", "doc_id").join(right, "h")
     # one occurrence of a passage keeps the distance between document and item positions
-    one = hits.groupBy("doc_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("shift")).agg(
-        F.collect_set("item_pos").alias("at"),
-        F.array_distinct(F.flatten(F.collect_set(F.arrays_zip(F.col("item_slots").alias("a"), F.col("slots").alias("b"))))).alias("z"),
-    )
-    one = one.where(F.size(F.array_distinct(F.transform("z", lambda p: p["a"]))) == F.size("z"))
+    one = hits.groupBy("doc_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("shift")).agg(F.collect_list(F.struct("item_pos", "item_slots", "slots")).alias("w"))
+    one = one.select("doc_id", "item_id", "w").mapInArrow(_occurrences, _OCCURRENCE_DDL)
     grouped = one.groupBy("doc_id", "item_id").agg(
         F.size(F.array_distinct(F.flatten(F.collect_set("at")))).cast("long").alias("matched"),
-        F.min(F.exists("z", lambda p: p["a"] != p["b"])).alias("reparameterised"),
+        F.min("changed").alias("reparameterised"),
     )
     total = total.withColumnRenamed("item_id", "owner")
     joined = grouped.join(F.broadcast(total) if n <= broadcast_rows else total, F.col("item_id").eqNullSafe(F.col("owner")))

@@ -118,3 +118,14 @@ def test_reparameterised_items_are_caught(spark):
     d = spark.createDataFrame([(1, item), (2, f"Some words first. {other}. And more."), (3, "nothing of the kind here at all"), (4, None), (5, wrong)], "doc_id long, text string")
     got = {(r.doc_id, r.item_id) for r in contaminated(d, bench).collect()}
     assert (1, 1) in got and (2, 1) in got and not {x for x in got if x[0] in (3, 4)}
+
+
+def test_a_value_edited_in_one_of_two_places_is_caught(spark):
+    item = "A train leaves the station with 40 passengers and travels 120 km before lunch, then another 40 people join it at noon"
+    near = "We count 40 red and 40 blue cups on the long table before the guests come in for their tea and some cake"
+    bench = spark.createDataFrame([(1, item), (2, near)], "item_id long, text string")
+    texts = [item, item.replace("with 40", "with 55"), near.replace("40 red", "55 red"), item.replace("40", "55").replace("120", "300")]
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {(r.doc_id, r.item_id): (r.matched, r.windows, r.reparameterised) for r in contaminated(d, bench).collect()}
+    # in doc 2 the three windows that hold both 40s give one value two
+    assert got == {(0, 1): (15, 15, False), (1, 1): (15, 15, True), (2, 2): (13, 16, True), (3, 1): (15, 15, True)}
