@@ -2,8 +2,9 @@
 
 Words are canonicalised: a number, a capitalised word inside a sentence and a unit
 become typed placeholders, every other word its lower-cased core without outer
-punctuation.  Windows of the resulting templates are hash-joined with those of the
-benchmark items, and the values in the slots must map consistently.
+punctuation.  Windows of the resulting templates, and of
+the words as they are, are hash-joined with those of the benchmark items; the values
+in the slots must be the item's own or map consistently.
 """
 
 from __future__ import annotations
@@ -21,6 +22,7 @@ from .textbytes import _BYTE, chunks, mix, positional_hash, substring_hashes, te
 __all__ = ["template", "windows_of", "contaminated", "WINDOW"]
 
 WINDOW = 8
+LEAST = 3  # words of a template
 _U = np.uint64
 _NUM, _NAME, _UNIT = _U(0x1111111111111111), _U(0x2222222222222222), _U(0x3333333333333333)
 # Unit words that count as a slot.
@@ -54,12 +56,12 @@ def _unit_hashes() -> np.ndarray:
 _UNITS = _unit_hashes()
 
 
-def template(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Per word: template code, value hash, slot flag and document."""
+def template(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Per word: template code, value hash, slot flag, document, and whether it would be a name inside a sentence."""
     starts, ends, _, doc = words(data, offs)
     if not len(starts):
         z = np.zeros(0, np.uint64)
-        return z, z, np.zeros(0, bool), doc
+        return z, z, np.zeros(0, bool), doc, np.zeros(0, bool)
     solid = np.flatnonzero(_ALNUM[data])
     if not len(solid):
         solid = np.array([len(data)])
@@ -82,61 +84,88 @@ def template(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray
     at = np.minimum(np.searchsorted(_UNITS, value), len(_UNITS) - 1)
     unit = (_UNITS[at] == value) & ~number
     code = np.where(number, _NUM, np.where(unit, _UNIT, np.where(name, _NAME, value)))
-    return code, value, number | unit | name, doc
+    return code, value, number | unit | name, doc, capital & ~number & ~unit
 
 
-def windows_of(code: np.ndarray, slot: np.ndarray, doc: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """Window hashes and their first words; a window needs at least half literal words and stays in one document."""
+def _hashes(code: np.ndarray, width: int) -> np.ndarray:
+    """Sums of the weighted words of every window."""
     n = len(code) - width + 1
-    if n <= 0:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
     acc, mixed = np.zeros(n, np.uint64), mix(code)
     for j, w in enumerate(weights(width)):
         acc += mixed[j : j + n] * w
-    literal = np.concatenate(([0], np.cumsum(~slot)))
-    keep = np.flatnonzero((doc[:n] == doc[width - 1 :][:n]) & (2 * (literal[width:] - literal[:n]) >= width))
-    return mix(acc[keep] + _U(width)), keep
+    return acc
+
 
+def windows_of(code: np.ndarray, value: np.ndarray, slot: np.ndarray, doc: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Window hashes, their first words, and whether the hash is of words as they are.
 
-def _rows(key: pa.Array, doc: np.ndarray, h: np.ndarray, first: np.ndarray, begin: np.ndarray, width: np.ndarray, value: np.ndarray, slot: np.ndarray) -> pa.RecordBatch:
-    """A row per window: key, hash, position in its text, and the slot values in order."""
+    A window stays in one document.  Those of ``LEAST`` words or more of which at
+    least half are literal give the hash of their template; where this has slots,
+    and in all others, there is the hash of the words as they are too.
+    """
+    n = len(code) - width + 1
+    if n <= 0:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, bool)
+    count = np.concatenate(([0], np.cumsum(slot)))
+    slots = count[width:] - count[:-width]
+    within = doc[:n] == doc[width - 1 :][:n]
+    templated = within & (2 * slots <= width) & (width >= LEAST)
+    plain = within & ((slots > 0) | (width < LEAST))
+    first, raw = np.flatnonzero(templated), np.flatnonzero(plain)
+    h = np.concatenate((_hashes(code, width)[first], _hashes(value, width)[raw]))
+    return mix(h + _U(width)), np.concatenate((first, raw)), np.repeat([False, True], [len(first), len(raw)])
+
+
+def _rows(key: pa.Array, doc: np.ndarray, h: np.ndarray, first: np.ndarray, raw: np.ndarray, begin: np.ndarray, width: int, value: np.ndarray, slot: np.ndarray) -> pa.RecordBatch:
+    """A row per window: key, hash, position in its text, words, and a template's slot values in order."""
     seen = np.concatenate(([0], np.cumsum(slot)))
     which = np.flatnonzero(slot)
     lo, hi = seen[first], seen[first + width]
-    lengths = hi - lo
+    lengths = np.where(raw, 0, hi - lo)
     flat = np.repeat(lo - (np.cumsum(lengths) - lengths), lengths) + np.arange(lengths.sum())
     slots = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lengths))), pa.int32()), pa.array(value[which[flat]].view(np.int64)))
-    return pa.RecordBatch.from_arrays([key.take(pa.array(doc)), pa.array(h.view(np.int64)), pa.array((first - begin[doc]).astype(np.int32)), slots], names=["key", "h", "pos", "slots"])
+    columns = [key.take(pa.array(doc)), pa.array(h.view(np.int64)), pa.array((first - begin[doc]).astype(np.int32)), pa.array(np.full(len(h), width, np.int32)), pa.array(raw), slots]
+    return pa.RecordBatch.from_arrays(columns, names=["key", "h", "pos", "width", "plain", "slots"])
 
 
-_DDL = "key long, h long, pos int, slots array<long>"
+_DDL = "key long, h long, pos int, width int, plain boolean, slots array<long>"
 
 
-def _windows(df: DataFrame, widths: list[int], keep: np.ndarray | None, whole_short: bool) -> DataFrame:
+def _windows(df: DataFrame, widths: list[int], keep: np.ndarray | None, item: bool) -> DataFrame:
     """Windows of every text of ``df (key, text)``.
 
     ``keep`` is a bitmap of hash prefixes; windows outside it are left out before
-    the shuffle.  With ``whole_short`` a text of fewer words than ``WINDOW`` gives
-    one window of its own length.
+    the shuffle.  An ``item`` of fewer words than ``WINDOW`` gives one window of its
+    own length; its capitalised first word is taken as it is and also as a name,
+    which it is in a document where it does not start a sentence.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             data, offs = text_column(b, "text")
             for lo, hi, d, o in chunks(data, offs):
-                code, value, slot, doc = template(d, o)
+                code, value, slot, doc, capital = template(d, o)
                 count = np.bincount(doc, minlength=hi - lo)
                 begin = np.concatenate(([0], np.cumsum(count)))
+                forms = [(code, slot)]
+                if item and len(doc):
+                    start = np.zeros(len(doc), bool)
+                    start[begin[:-1][count > 0]] = True
+                    start &= capital
+                    forms.append((np.where(start, _NAME, code), slot | start))
                 for width in widths:
-                    h, first = windows_of(code, slot, doc, width)
-                    if whole_short and width < WINDOW:
-                        own = count[doc[first]] == width if len(first) else np.zeros(0, bool)
-                        h, first = h[own], first[own]
-                    if keep is not None and len(h):
-                        hit = (keep[(h >> _U(_SHIFT + 3)).astype(np.int64)] >> ((h >> _U(_SHIFT)) & _U(7)).astype(np.uint8)) & 1 > 0
-                        h, first = h[hit], first[hit]
-                    if len(h):
-                        yield _rows(b.column(0).slice(lo, hi - lo), doc[first], h, first, begin, np.full(len(h), width), value, slot)
+                    for k, (codes, slots) in enumerate(forms):
+                        h, first, raw = windows_of(codes, value, slots, doc, width)
+                        if k:  # only what differs from the first form
+                            h, first, raw = (x[start[first] & ~raw] for x in (h, first, raw))
+                        if item and width < WINDOW:
+                            own = count[doc[first]] == width if len(first) else np.zeros(0, bool)
+                            h, first, raw = h[own], first[own], raw[own]
+                        if keep is not None and len(h):
+                            hit = (keep[(h >> _U(_SHIFT + 3)).astype(np.int64)] >> ((h >> _U(_SHIFT)) & _U(7)).astype(np.uint8)) & 1 > 0
+                            h, first, raw = h[hit], first[hit], raw[hit]
+                        if len(h):
+                            yield _rows(b.column(0).slice(lo, hi - lo), doc[first], h, first, raw, begin, width, value, slots)
 
     return df.mapInArrow(run, _DDL)
 
@@ -215,38 +244,41 @@ def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, broadcast_rows: int = 500_000) -> DataFrame:
     """``doc_id, item_id, matched, windows, coverage, reparameterised`` of each leaked item.
 
-    An item counts as leaked if at least ``coverage`` of its template windows occur
-    in the document, with the item's own slot values or, among the windows of an
-    occurrence that change some, with one value for each of the item's;
-    ``reparameterised`` tells whether every occurrence changes some value.  Items of fewer words than
-    the window match as a whole, provided half of their words are literal; items
-    without such a window (empty, null, only placeholders) match nothing.  Repeated
+    An item counts as leaked if at least ``coverage`` of its windows, or of those
+    that have a template, occur in the document, with the item's own slot values or,
+    among the windows of an occurrence that change some, with one value for each of
+    the item's; the column ``coverage`` is the larger of the two shares.
+    ``reparameterised`` tells whether every occurrence changes some value.  Items of
+    fewer words than the window match as a whole, those of 1 or 2 words or mostly of
+    slots only as they are; items without a word match nothing.  Repeated
     rows of a document or item count once; null ids are kept as an id of their own.
     """
     items = benchmark.select(F.col("item_id").cast("long").alias("key"), F.col("text").alias("text")).where("text is not null").distinct()
     texts = docs.select(F.col("doc_id").cast("long").alias("key"), F.col("text").alias("text"))
-    bench = _windows(items, list(range(3, WINDOW + 1)), None, True).persist()
+    bench = _windows(items, list(range(1, WINDOW + 1)), None, True).persist()
     n = bench.count()
     if not n:
         bench.unpersist()
         return docs.sparkSession.createDataFrame([], "doc_id long, item_id long, matched long, windows long, coverage double, reparameterised boolean")
-    sizes = [r.width for r in items.select(F.least(F.size(F.split(F.trim("text"), r"[\x20\x09-\x0D]+")), F.lit(WINDOW)).alias("width")).distinct().collect() if r.width >= 3]
-    found = _windows(texts, sorted({*sizes, WINDOW}), _bitmap(bench), False)
+    widths = sorted(r.width for r in bench.select("width").distinct().collect())
+    found = _windows(texts, widths, _bitmap(bench), False).select("key", "h", "pos", "slots")
     right = bench.select(F.col("h"), F.col("key").alias("item_id"), F.col("pos").alias("item_pos"), F.col("slots").alias("item_slots"))
-    total = right.groupBy("item_id").agg(F.countDistinct("item_pos").alias("windows"))
+    total = bench.groupBy("key").agg(F.countDistinct("pos").alias("windows"), F.collect_set(F.when(~F.col("plain"), F.col("pos"))).alias("templated"))
     right = F.broadcast(right) if n <= broadcast_rows else right
     hits = found.withColumnRenamed("key", "doc_id").join(right, "h")
     # one occurrence of a passage keeps the distance between document and item positions
     one = hits.groupBy("doc_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("shift")).agg(F.collect_list(F.struct("item_pos", "item_slots", "slots")).alias("w"))
     one = one.select("doc_id", "item_id", "w").mapInArrow(_occurrences, _OCCURRENCE_DDL)
     grouped = one.groupBy("doc_id", "item_id").agg(
-        F.size(F.array_distinct(F.flatten(F.collect_set("at")))).cast("long").alias("matched"),
+        F.array_distinct(F.flatten(F.collect_set("at"))).alias("at"),
         F.min("changed").alias("reparameterised"),
     )
-    total = total.withColumnRenamed("item_id", "owner")
+    total = total.withColumnRenamed("key", "owner")
     joined = grouped.join(F.broadcast(total) if n <= broadcast_rows else total, F.col("item_id").eqNullSafe(F.col("owner")))
+    of_all = F.size("at") / F.col("windows")
+    of_templates = F.when(F.size("templated") > 0, F.size(F.array_intersect("at", "templated")) / F.size("templated"))
     return (
-        joined.withColumn("coverage", F.col("matched") / F.col("windows"))
+        joined.withColumn("coverage", F.greatest(of_all, of_templates))
         .where(F.col("coverage") >= coverage)
-        .select("doc_id", "item_id", "matched", "windows", "coverage", "reparameterised")
+        .select("doc_id", "item_id", F.size("at").cast("long").alias("matched"), "windows", "coverage", "reparameterised")
     )

@@ -129,3 +129,34 @@ def test_a_value_edited_in_one_of_two_places_is_caught(spark):
     got = {(r.doc_id, r.item_id): (r.matched, r.windows, r.reparameterised) for r in contaminated(d, bench).collect()}
     # in doc 2 the three windows that hold both 40s give one value two
     assert got == {(0, 1): (15, 15, False), (1, 1): (15, 15, True), (2, 2): (13, 16, True), (3, 1): (15, 15, True)}
+
+
+def test_short_and_slot_rich_items_are_caught(spark):
+    items = {
+        1: "3 5 8 13 21 34 55 89 144 233",
+        2: "Anna Bert Carla Dora Emil Frida Gustav Hanna Ida",
+        3: "Wombat",
+        4: "Purple 7",
+        5: "Which planet is nearest to the sun",
+        6: "\nHow deep is the lake\t",
+        7: "Which 7 planets circle the sun",
+        8: "Add 12 to 35 and 7 to 3 and 9 to 4 of Anna Bert Carla Dora Emil Frida Gustav Hanna Ida Jens Karl Lena Mona",
+    }
+    docs = {d: f"so far q1 {t.strip()} and no more" for d, t in items.items()}
+    docs |= {17: "Q1 Which 9 planets circle the sun, said he", 18: items[8].replace("12", "13").replace("Ida", "Olga").replace("Mona", "Nora"), 19: "purple 8 and 3 5 8 13 21 34 56 89 144 233 but How deep is the sea"}
+    d = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
+    got = {(r.doc_id, r.item_id): (r.coverage, r.reparameterised) for r in contaminated(d, spark.createDataFrame(list(items.items()), "item_id long, text string")).collect()}
+    assert got.pop((18, 8))[1]
+    # the list of names is an excerpt of item 8 and is found there too, in doc 18 one of its two windows
+    assert (got.pop((8, 2)), got.pop((18, 2))) == ((1.0, False), (0.5, False))
+    assert got == {(i, i): (1.0, False) for i in items} | {(17, 7): (1.0, True)}
+
+
+def test_every_verbatim_copy_is_caught(spark):
+    rng = np.random.default_rng(5)
+    pool = np.array("12 7 3.5 Anna Bert km % + = of tree, Which stone. (red) Blue".split())
+    items = ["".join(w + rng.choice([" ", "\n", "  "]) for w in rng.choice(pool, n)) for n in rng.integers(1, 25, 120)]
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    d = spark.createDataFrame([(i, f"some words before {t} some after") for i, t in enumerate(items)], "doc_id long, text string")
+    got = {(r.doc_id, r.item_id): (r.coverage, r.reparameterised) for r in contaminated(d, bench).collect()}
+    assert {i: got.get((i, i)) for i in range(len(items))} == {i: (1.0, False) for i in range(len(items))}
