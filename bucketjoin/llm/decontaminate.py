@@ -23,6 +23,7 @@ __all__ = ["template", "windows_of", "contaminated", "WINDOW"]
 
 WINDOW = 8
 LEAST = 3  # words of a template
+RUN = 13  # words that tell an excerpt
 _U = np.uint64
 _NUM, _NAME, _UNIT = _U(0x1111111111111111), _U(0x2222222222222222), _U(0x3333333333333333)
 # Unit words that count as a slot.
@@ -223,31 +224,49 @@ def counted(row_of: np.ndarray, a: np.ndarray, b: np.ndarray, occ: np.ndarray) -
     return ok, changed
 
 
-_OCCURRENCE_DDL = "doc_id long, item_id long, at array<int>, changed boolean"
+def longest_runs(occ: np.ndarray, begin: np.ndarray, width: np.ndarray, n: int) -> np.ndarray:
+    """Most consecutive words that windows ``[begin, begin + width)`` cover in each of ``n`` occurrences."""
+    out = np.zeros(n, np.int64)
+    if len(occ):
+        order = np.lexsort((begin, occ))
+        occ, begin, end = occ[order], begin[order], (begin + width)[order]
+        # an occurrence is of one item, whose windows have one width: ends ascend as the begins do
+        new = np.ones(len(occ), bool)
+        new[1:] = (occ[1:] != occ[:-1]) | (begin[1:] > end[:-1])
+        first = np.flatnonzero(new)
+        last = np.append(first[1:], len(occ)) - 1
+        np.maximum.at(out, occ[first], end[last] - begin[first])
+    return out
+
+
+_OCCURRENCE_DDL = "doc_id long, item_id long, at array<int>, changed boolean, run long"
 
 
 def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The windows that count of each occurrence, and whether it changes a value."""
+    """The windows that count of each occurrence, whether it changes a value, and its longest run of words."""
     for batch in batches:
         w = batch.column(2)
         occ = np.repeat(np.arange(len(w)), pc.list_value_length(w).to_numpy(zero_copy_only=False))
-        item_pos, item_slots, slots = w.flatten().flatten()
+        item_pos, width, item_slots, slots = w.flatten().flatten()
         row_of = np.repeat(np.arange(len(occ)), pc.list_value_length(slots).to_numpy(zero_copy_only=False))
         ok, changed = counted(row_of, item_slots.flatten().to_numpy(), slots.flatten().to_numpy(), occ)
         any_changed = np.bincount(occ, changed, len(w)) > 0
         size = np.bincount(occ[ok], minlength=len(w))
+        run = longest_runs(occ[ok], item_pos.to_numpy()[ok].astype(np.int64), width.to_numpy()[ok], len(w))
         at = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))), pa.int32()), item_pos.filter(pa.array(ok)))
-        out = pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), at, pa.array(any_changed)], names=["doc_id", "item_id", "at", "changed"])
+        out = pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), at, pa.array(any_changed), pa.array(run)], names=["doc_id", "item_id", "at", "changed", "run"])
         yield out.filter(pa.array(size > 0))
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, broadcast_rows: int = 500_000) -> DataFrame:
-    """``doc_id, item_id, matched, windows, coverage, reparameterised`` of each leaked item.
+def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, run: int = RUN, broadcast_rows: int = 500_000) -> DataFrame:
+    """``doc_id, item_id, matched, windows, coverage, reparameterised, run`` of each leaked item.
 
     An item counts as leaked if at least ``coverage`` of its windows, or of those
     that have a template, occur in the document, with the item's own slot values or,
     among the windows of an occurrence that change some, with one value for each of
-    the item's; the column ``coverage`` is the larger of the two shares.
+    the item's; the column ``coverage`` is the larger of the two shares.  It also
+    counts, whatever the share, if such windows of one occurrence cover ``run``
+    consecutive words of it; the column ``run`` is the most they cover.
     ``reparameterised`` tells whether every occurrence changes some value.  Items of
     fewer words than the window match as a whole, those of 1 or 2 words or mostly of
     slots only as they are; items without a word match nothing.  Repeated
@@ -259,19 +278,20 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, b
     n = bench.count()
     if not n:
         bench.unpersist()
-        return docs.sparkSession.createDataFrame([], "doc_id long, item_id long, matched long, windows long, coverage double, reparameterised boolean")
+        return docs.sparkSession.createDataFrame([], "doc_id long, item_id long, matched long, windows long, coverage double, reparameterised boolean, run long")
     widths = sorted(r.width for r in bench.select("width").distinct().collect())
     found = _windows(texts, widths, _bitmap(bench), False).select("key", "h", "pos", "slots")
-    right = bench.select(F.col("h"), F.col("key").alias("item_id"), F.col("pos").alias("item_pos"), F.col("slots").alias("item_slots"))
+    right = bench.select(F.col("h"), F.col("key").alias("item_id"), F.col("pos").alias("item_pos"), F.col("width"), F.col("slots").alias("item_slots"))
     total = bench.groupBy("key").agg(F.countDistinct("pos").alias("windows"), F.collect_set(F.when(~F.col("plain"), F.col("pos"))).alias("templated"))
     right = F.broadcast(right) if n <= broadcast_rows else right
     hits = found.withColumnRenamed("key", "doc_id").join(right, "h")
     # one occurrence of a passage keeps the distance between document and item positions
-    one = hits.groupBy("doc_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("shift")).agg(F.collect_list(F.struct("item_pos", "item_slots", "slots")).alias("w"))
+    one = hits.groupBy("doc_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("shift")).agg(F.collect_list(F.struct("item_pos", "width", "item_slots", "slots")).alias("w"))
     one = one.select("doc_id", "item_id", "w").mapInArrow(_occurrences, _OCCURRENCE_DDL)
     grouped = one.groupBy("doc_id", "item_id").agg(
         F.array_distinct(F.flatten(F.collect_set("at"))).alias("at"),
         F.min("changed").alias("reparameterised"),
+        F.max("run").alias("run"),
     )
     total = total.withColumnRenamed("key", "owner")
     joined = grouped.join(F.broadcast(total) if n <= broadcast_rows else total, F.col("item_id").eqNullSafe(F.col("owner")))
@@ -279,6 +299,6 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, b
     of_templates = F.when(F.size("templated") > 0, F.size(F.array_intersect("at", "templated")) / F.size("templated"))
     return (
         joined.withColumn("coverage", F.greatest(of_all, of_templates))
-        .where(F.col("coverage") >= coverage)
-        .select("doc_id", "item_id", F.size("at").cast("long").alias("matched"), "windows", "coverage", "reparameterised")
+        .where((F.col("coverage") >= coverage) | (F.col("run") >= run))
+        .select("doc_id", "item_id", F.size("at").cast("long").alias("matched"), "windows", "coverage", "reparameterised", "run")
     )

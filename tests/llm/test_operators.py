@@ -160,3 +160,19 @@ def test_every_verbatim_copy_is_caught(spark):
     d = spark.createDataFrame([(i, f"some words before {t} some after") for i, t in enumerate(items)], "doc_id long, text string")
     got = {(r.doc_id, r.item_id): (r.coverage, r.reparameterised) for r in contaminated(d, bench).collect()}
     assert {i: got.get((i, i)) for i in range(len(items))} == {i: (1.0, False) for i in range(len(items))}
+
+
+def test_long_excerpts_are_caught_whatever_their_share(spark):
+    w = [f"{a}{b}" for a in ("ba", "ce", "di", "fo", "gu", "ha") for b in ("lt", "mp", "nd", "rk", "st", "va", "we", "xi", "yo", "zu")][:59]
+    w[20], w[45] = "40", "17"
+    texts = {
+        1: w[10:40],
+        2: [*w[15:27], "otherwise"],  # 12 words
+        3: w[15:28],
+        4: ["55" if x == "40" else x for x in w[15:28]],
+        5: [*w[:12], "otherwise", *w[13:25], "again", *w[26:38]],  # three runs of 12
+        6: [*w[:10], "otherwise", *w[10:20]],  # two occurrences of 10 words each
+    }
+    d = spark.createDataFrame([(i, "before it " + " ".join(t) + " after it") for i, t in texts.items()], "doc_id long, text string")
+    got = {r.doc_id: (r.matched, r.windows, r.run, r.reparameterised) for r in contaminated(d, spark.createDataFrame([(1, " ".join(w))], "item_id long, text string")).collect()}
+    assert got == {1: (23, 52, 30, False), 3: (6, 52, 13, False), 4: (6, 52, 13, True)}
