@@ -310,10 +310,15 @@ def labelled_windows(contexts: list[str], count: int = 2400, seed: int = 11) ->
 def train_from_documents(docs: DataFrame, max_documents: int = 400, **kwargs) -> PiiModel:
     """Train with surroundings taken from at most ``max_documents`` documents (smallest id hashes)."""
     chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_documents)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.substring("text", 1, 2000).alias("t"))
+    return train_tagger(labelled_windows(_contexts(docs, chosen)), **kwargs)
+
+
+def _contexts(docs: DataFrame, chosen: DataFrame) -> list[str]:
+    """2,000 characters of each chosen document, from a place in the whole text that its id's hash decides."""
+    at = F.expr("cast(pmod(xxhash64(cast(doc_id as long), 1), greatest(length(text) - 1999, 1)) + 1 as int)")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.substring("text", at, 2000).alias("t"))
     rows = sorted((r.doc_id, r.t or "") for r in texts.join(F.broadcast(chosen), "doc_id").collect())
-    contexts = [re.sub(r"[0-9@]", "", t) for _, t in rows]
-    return train_tagger(labelled_windows(contexts), **kwargs)
+    return [re.sub(r"[0-9@]", "", t) for _, t in rows]
 
 
 def _windows(text: str) -> list[int]:
@@ -408,8 +413,8 @@ def _triggered(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
 def find_personal_data(docs: DataFrame, model: PiiModel | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Base counts and digest, and all spans (base and added), of every whole text.
 
-    Every kind needs a digit or an at sign, so only windows near one are decoded;
-    that leaves out no span.  A null or empty text has no spans (digest of the empty
+    A span that passes its kind's rule holds a digit or an at sign, so only windows near
+    one are decoded.  A null or empty text has no spans (digest of the empty
     string).  Counts and digest are of the base patterns; ``n_added`` counts what the
     tagger adds.  Rows are handled one by one: repeated rows and ids repeat.
     """

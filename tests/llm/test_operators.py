@@ -10,7 +10,7 @@ import pytest
 import sentencepiece
 
 from bucketjoin.llm.decontaminate import contaminated
-from bucketjoin.llm.personal import base_spans
+from bucketjoin.llm.personal import _contexts, base_spans
 from bucketjoin.llm.registry import QUERIES
 
 SF = "/root/testdata/sf0.001"
@@ -176,3 +176,12 @@ def test_long_excerpts_are_caught_whatever_their_share(spark):
     d = spark.createDataFrame([(i, "before it " + " ".join(t) + " after it") for i, t in texts.items()], "doc_id long, text string")
     got = {r.doc_id: (r.matched, r.windows, r.run, r.reparameterised) for r in contaminated(d, spark.createDataFrame([(1, " ".join(w))], "item_id long, text string")).collect()}
     assert got == {1: (23, 52, 30, False), 3: (6, 52, 13, False), 4: (6, 52, 13, True)}
+
+
+def test_surroundings_come_from_whole_texts(spark):
+    text = "".join(chr(0x4E00 + i) for i in range(20000))
+    d = spark.createDataFrame([*((i, text) for i in range(60)), (60, "short"), (61, None)], "doc_id long, text string")
+    got = _contexts(d, d.select("doc_id"))
+    assert got[60:] == ["short", ""] and all(len(t) == 2000 and t in text for t in got[:60])
+    at = [text.index(t) for t in got[:60]]
+    assert min(at) < 3000 and max(at) > 15000
