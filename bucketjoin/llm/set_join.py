@@ -1,18 +1,20 @@
 """Exact Jaccard join of word-shingle sets by partitioning the universe of shingles.
 
-Sets are grouped in bands by size.  A band hashes the universe into segments, and a
-set falls apart into one subset per segment.  Two sets that reach the similarity
-differ in at most H shingles, so with enough segments some subsets agree:
-
-* wide bands: every pair agrees in all but H subsets, so each of two sets needs to
-  index H + 1 of its subsets only, taken in one order for all sets (larger, hence
-  rarer, subsets first);
-* narrow bands: H // 2 + 1 segments, one of which differs by at most one shingle;
-  its subset is indexed whole and with each shingle left out in turn.
-
-The cheaper allocation of a band (rows, weighted by how selective they are) is
-chosen from its size alone.  Pairs that share an index entry are candidates and are
-verified on their whole texts.
+Sets fall in bands of size, [2^k, 2^(k+1)).  Each band hashes the universe into
+segments, and a set falls apart into one subset per segment.  A set also takes part
+in the band below where its smallest partners can be.  Two sets that reach the
+similarity differ in at most H shingles, so they disagree in at most H subsets:
+
+* wide bands index whole subsets.  Every set has to look up only H + 1 of them, if
+  all sets choose in one order;
+* narrow bands index whole subsets and, as one-deletion neighbourhood, each subset
+  with one shingle left out.  Looking up a whole subset answers for one difference,
+  looking up its neighbourhood too for two; a set needs H + 1 in sum.
+
+The allocation is by cost: the index is counted first, and each set takes its rarest
+subsets.  A subset that no other set has costs nothing, so a set with more than H
+of them has no partner and leaves.  Pairs that meet in a chosen subset are candidates.
+They pass an exact bound on small bitmaps and are then verified on their words.
 """
 
 from __future__ import annotations
@@ -21,35 +23,28 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark import TaskContext
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .blobs import deal, packed, sorted_runs, target, unpacked
 from .components import connected_components
-from .shared import drop, release, stage
+from .shared import drop, parts, stage
 from .textbytes import chunks, mix, shingles, text_column, words
 
-__all__ = ["near_duplicates", "shingle_sets", "index_entries", "band_of", "band_limits", "SMALL_GROUP"]
+__all__ = ["near_duplicates", "shingle_sets", "allocate_wide", "allocate_narrow", "word_shingles", "set_bits", "most_shared"]
 
 _U = np.uint64
-#: Groups of candidates up to this size are compared pair by pair.
-SMALL_GROUP = 40
-#: Sizes up to which a band uses one-deletion entries.
-NARROW = 32
-_LIMITS: list[int] = []
-
-
-def band_limits(top: int) -> np.ndarray:
-    """Smallest size of each band; a band ends below 4/3 of its begin, so a set's partners lie in its own band and its neighbours."""
-    if not _LIMITS:
-        _LIMITS.append(1)
-    while _LIMITS[-1] <= top:
-        _LIMITS.append(max(_LIMITS[-1] + 1, (4 * _LIMITS[-1] + 2) // 3))
-    return np.array(_LIMITS)
-
-
-def band_of(size: np.ndarray) -> np.ndarray:
-    limits = band_limits(int(size.max(initial=1)))
-    return np.searchsorted(limits, size, side="right") - 1
+#: Bands whose sets have fewer than ``2 ** NARROW`` shingles use one-deletion neighbourhoods; fixed with the hash.
+NARROW = 6
+#: Bytes of text whose entries are exchanged together.
+GROUP = 8 << 20
+#: A subset that so many sets of one group hold is not sent on to be counted; it counts as most frequent.
+LOCAL_HOT = 64
+_HOT = 255
+_LOW40 = _U((1 << 40) - 1)
+_ROW = "p int, chunk long, kind byte, a binary, b binary, c binary, d binary, e binary, f binary"
+_HEAD, _WIDE, _NARROW_ROW, _COUNTED, _COUNTED_NARROW = range(5)
 
 
 def shingle_sets(data: np.ndarray, offs: np.ndarray, k: int = 5) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -65,241 +60,419 @@ def shingle_sets(data: np.ndarray, offs: np.ndarray, k: int = 5) -> tuple[np.nda
     return s, of, np.bincount(of, minlength=len(offs) - 1)
 
 
-def _set_ids(s: np.ndarray, of: np.ndarray, size: np.ndarray) -> np.ndarray:
+def _set_ids(s: np.ndarray, size: np.ndarray) -> np.ndarray:
     """64-bit identity of each set: equal sets, equal ids."""
     begin = np.concatenate(([0], np.cumsum(size)))
     total = np.concatenate(([_U(0)], np.cumsum(mix(s ^ _U(0x5851F42D4C957F2D)))))
     return mix((total[begin[1:]] - total[begin[:-1]]) ^ (size.astype(np.uint64) << _U(40)))
 
 
-def index_entries(s: np.ndarray, of: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Index entries of all sets, for their own band and the ones their smaller partners are in: key and document."""
-    if not len(s):
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    limits = band_limits(int(size.max()))
-    own = band_of(np.maximum(size, 1))
-    least = band_of(np.maximum(-(-3 * size // 4), 1))  # band of the smallest partner
-    out_k, out_d = [], []
-    for back in range(int((own - least).max()) + 1):
-        band = own - back
-        use = (size > 0) & (band >= least)
-        if not use.any():
-            continue
-        top = limits[band + 1] - 1  # largest size in the band
-        for narrow in (True, False):
-            pick = use & ((top <= NARROW) == narrow)
-            if not pick.any():
-                continue
-            tokens = pick[of]
-            k, d = (_narrow if narrow else _wide)(s[tokens], of[tokens], size, band, top)
-            out_k.append(k)
-            out_d.append(d)
-    return np.concatenate(out_k), np.concatenate(out_d)
+def _band(n: np.ndarray) -> np.ndarray:
+    return np.frexp(np.maximum(n, 1).astype(np.float64))[1] - 1
 
 
-def _cells(s: np.ndarray, of: np.ndarray, band: np.ndarray, segments: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Cell (document and segment) of each shingle, first cell of each document, and the segment of each shingle."""
-    h = mix(s + (band[of].astype(np.uint64) + _U(1)) * _U(0x9E3779B97F4A7C15))
-    seg = ((h >> _U(32)) * segments[of].astype(np.uint64) >> _U(32)).astype(np.int64)
-    docs = np.unique(of)
-    first = np.zeros(len(segments) + 1, np.int64)
-    first[docs + 1] = segments[docs]
-    first = np.cumsum(first)
-    return first[of] + seg, first, seg
+def _differences(n: np.ndarray, band: np.ndarray) -> np.ndarray:
+    """Most shingles by which a set of ``n`` can differ from a partner it has to find in ``band``."""
+    top = (1 << (band + 1)) - 1
+    return (n + np.where(_band(n) == band, 4 * n // 3, top)) // 7
 
 
-def _key(content: np.ndarray, band: np.ndarray, seg: np.ndarray) -> np.ndarray:
-    return mix(content ^ mix((band.astype(np.uint64) << _U(32)) + seg.astype(np.uint64) + _U(1)))
+def _segments(band: np.ndarray) -> np.ndarray:
+    top = (1 << (band + 1)) - 1
+    return np.where(band < NARROW, (top + 4 * top // 3) // 7 + 1, 2 << band)
 
 
-def _wide(s: np.ndarray, of: np.ndarray, size: np.ndarray, band: np.ndarray, top: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    segments = np.where(top <= 256, -(-4 * top // 3), -(-2 * top // 3))
-    cell, first, _ = _cells(s, of, band, segments)
-    n = int(first[-1])
-    content = np.zeros(n, np.uint64)
-    np.add.at(content, cell, mix(s ^ _U(0x2545F4914F6CDD1D)))
-    count = np.bincount(cell, minlength=n)
-    full = np.flatnonzero(count)
-    doc = np.searchsorted(first, full, side="right") - 1
-    key = _key(content[full], band[doc], full - first[doc])
-    # differing shingles at most: with partners up to 4/3 of the size where this is the smaller set's band, up to the band's top where it is the larger set
-    bound = np.maximum((size + np.minimum(top, size)) // 7, np.where(band == band_of(np.maximum(size, 1)), size // 3, 0))
-    rank_key = (_U(255) - np.minimum(count[full], 255).astype(np.uint64)) << _U(56) | key >> _U(8)
-    order = np.lexsort((rank_key, doc))
-    begin = np.searchsorted(doc, np.arange(len(size) + 1))
-    rank = np.arange(len(full)) - begin[doc[order]]
-    keep = order[rank <= bound[doc[order]]]
-    return key[keep], doc[keep]
-
-
-def _narrow(s: np.ndarray, of: np.ndarray, size: np.ndarray, band: np.ndarray, top: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    bound = top // 3
-    segments = bound // 2 + 1
-    cell, first, seg = _cells(s, of, band, segments)
-    n = int(first[-1])
-    piece = mix(s ^ _U(0x2545F4914F6CDD1D))
-    content = np.zeros(n, np.uint64)
-    np.add.at(content, cell, piece)
-    all_cells = np.arange(n)
-    doc = np.searchsorted(first, all_cells, side="right") - 1
-    whole = _key(content, band[doc], all_cells - first[doc])
-    less = bound[of] > 0
-    left_out = _key(content[cell] - piece, band[of], seg)[less]
-    return np.concatenate((whole, left_out)), np.concatenate((doc, of[less]))
-
-
-def _mapped(docs: DataFrame, rows, ddl: str, keep: np.ndarray | None = None) -> DataFrame:
-    """Rows made from the shingle sets of each chunk of texts."""
+def _places(n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places to be indexed: set and band, the own band of each set and the one below where partners can be."""
+    own = _band(n)
+    low = (n > 0) & (own > 0) & (n <= 4 * ((1 << own) - 1) // 3)
+    which = np.concatenate((np.flatnonzero(n > 0), np.flatnonzero(low)))
+    band = np.concatenate((own[n > 0], own[low] - 1))
+    order = np.argsort(which, kind="stable")
+    return which[order], band[order]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            data, offs = text_column(b, "text")
-            for lo, hi, d, o in chunks(data, offs):
-                s, of, size = shingle_sets(d, o)
-                yield rows(b.column(0).slice(lo, hi - lo), s, of, size, keep)
-
-    return docs.mapInArrow(run, ddl)
 
+def _cells(s: np.ndarray, size: np.ndarray, which: np.ndarray, band: np.ndarray):
+    """Shingles of each place sorted by subset: hash, place, segment."""
+    begin = np.cumsum(size) - size
+    n = size[which]
+    at = np.repeat(begin[which] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+    place = np.repeat(np.arange(len(which)), n)
+    x = s[at]
+    h = mix(x + (band[place].astype(np.uint64) + _U(1)) * _U(0x9E3779B97F4A7C15))
+    seg = ((h >> _U(32)) * _segments(band)[place].astype(np.uint64) >> _U(32)).astype(np.int64)
+    order = np.argsort(place << 20 | seg, kind="stable")
+    return mix(x[order] ^ _U(0x2545F4914F6CDD1D)), place[order], seg[order]
 
-def _describe(ids: pa.Array, s: np.ndarray, of: np.ndarray, size: np.ndarray, _) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([ids, pa.array(size.astype(np.int64)), pa.array(_set_ids(s, of, size).view(np.int64))], names=["doc_id", "n", "sid"])
 
+def _key(content: np.ndarray, band: np.ndarray, seg: np.ndarray) -> np.ndarray:
+    return mix(content ^ mix((band.astype(np.uint64) << _U(32)) + seg.astype(np.uint64) + _U(1)))
 
-def _entries(make):
-    def rows(ids: pa.Array, s: np.ndarray, of: np.ndarray, size: np.ndarray, keep: np.ndarray | None) -> pa.RecordBatch:
-        sid = _set_ids(s, of, size)
-        key, doc = make(s, of, size)
-        if keep is not None and len(key):
-            hit = _test(keep, key)
-            key, doc = key[hit], doc[hit]
-        return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(sid[doc].view(np.int64))], names=["key", "sid"])
 
-    return rows
+def _indexed(s: np.ndarray, size: np.ndarray, which: np.ndarray, band: np.ndarray):
+    """Index entries of the places: key and place of the wide ones; key, place and tag of the narrow ones; what each place needs.
 
+    The need of a wide place is how many of its subsets it may leave out; of a
+    narrow one its number of segments (times 256) and the sum it has to reach.  A tag is
+    the segment, plus 64 where a shingle is left out.
+    """
+    piece, place, seg = _cells(s, size, which, band)
+    wide = band >= NARROW
+    need = np.where(wide, 0, _segments(band) << 8 | (_differences(size[which], band) + 1))
+    head = np.ones(len(place), bool)
+    head[1:] = (place[1:] != place[:-1]) | (seg[1:] != seg[:-1])
+    at = np.flatnonzero(head)
+    content = np.add.reduceat(piece, at) if len(at) else np.zeros(0, np.uint64)
+    of = place[at]
+    whole = _key(content, band[of], seg[at])
+    filled = np.bincount(of, minlength=len(which))
+    need = np.where(wide, np.maximum(filled - _differences(size[which], band) - 1, 0), need)
+    w = wide[of]
+    cell = np.cumsum(head) - 1
+    t = ~wide[place]
+    left = _key((content[cell] - piece)[t], band[place[t]], seg[t])
+    # narrow subsets count where they are empty, too
+    narrow = np.flatnonzero(~wide)
+    m = _segments(band)[narrow]
+    all_place = np.repeat(narrow, m)
+    all_seg = np.arange(int(m.sum())) - np.repeat(np.cumsum(m) - m, m)
+    full = np.unique(of[~w] << 8 | seg[at][~w])
+    empty = ~np.isin(all_place << 8 | all_seg, full)
+    e_place, e_seg = all_place[empty], all_seg[empty]
+    none = _key(np.zeros(len(e_place), np.uint64), band[e_place], e_seg)
+    key = np.concatenate((whole[~w], none, left))
+    owner = np.concatenate((of[~w], e_place, place[t]))
+    tag = np.concatenate((seg[at][~w], e_seg, seg[t] | 64)).astype(np.uint8)
+    return (whole[w], of[w]), (key, owner, tag), need
+
+
+def _hot_keys(key: np.ndarray) -> np.ndarray:
+    k = np.sort(key)
+    at = np.flatnonzero(k[LOCAL_HOT - 1 :] == k[: len(k) - LOCAL_HOT + 1]) if len(k) >= LOCAL_HOT else np.zeros(0, np.int64)
+    return np.unique(k[at])
+
+
+def _batch(p, chunk, kind, cols) -> pa.RecordBatch:
+    n = len(p)
+    cols = [*cols, *[pa.nulls(n, pa.binary())] * (6 - len(cols))]
+    return pa.RecordBatch.from_arrays(
+        [pa.array(p, pa.int32()), pa.array(np.broadcast_to(np.asarray(chunk, np.int64), n)), pa.array(np.full(n, kind, np.int8)), *cols],
+        names=["p", "chunk", "kind", "a", "b", "c", "d", "e", "f"],
+    )
+
+
+def _one(values: np.ndarray) -> pa.Array:
+    return packed(values, np.array([0, len(values)]))
+
+
+def _entries(partitions: int):
+    """Texts to packed index entries, dealt by key, and a head for each group with its sets."""
+
+    def of_group(ids: pa.Array, data: np.ndarray, offs: np.ndarray, chunk: int) -> Iterator[pa.RecordBatch]:
+        sets, sizes = [], []
+        for _, _, d, o in chunks(data, offs):
+            s, _, n = shingle_sets(d, o)
+            sets.append(s)
+            sizes.append(n)
+        s, size = np.concatenate(sets), np.concatenate(sizes).astype(np.int64)
+        sid = _set_ids(s, size)
+        null = np.asarray(ids.is_null())
+        # equal sets of a group are indexed once, rows without an id not at all
+        _, first = np.unique(sid + null.astype(np.uint64), return_index=True)
+        mine = np.zeros(len(size), bool)
+        mine[first] = True
+        which, band = _places(np.where(mine & ~null, size, 0))
+        slot_need = np.zeros(len(which), np.int64)
+        home = chunk % partitions
+        lo = 0
+        cost = np.cumsum(size[which])
+        while lo < len(which):  # places in runs whose arrays stay small
+            hi = max(lo + 1, int(np.searchsorted(cost, cost[lo] + 200_000)))
+            wide, narrow, slot_need[lo:hi] = _indexed(s, size, which[lo:hi], band[lo:hi])
+            parts_.append((wide[0], wide[1] + lo, *narrow[:1], narrow[1] + lo, narrow[2]))
+            lo = hi
+        info = np.where(band < NARROW, 1 << 31, 0) | slot_need
+        head = [ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64), size, sid, null.astype(np.uint8), which.astype(np.uint32), info.astype(np.uint32)]
+        yield _batch([home], chunk, _HEAD, [_one(x) for x in head])
+        wk, wo, nk, no, nt = (np.concatenate([x[i] for x in parts_]) if parts_ else np.zeros(0, t) for i, t in enumerate((np.uint64, np.int64, np.uint64, np.int64, np.uint8)))
+        parts_.clear()
+        for kind, key, cols in ((_WIDE, wk, [wo.astype(np.uint16)]), (_NARROW_ROW, nk, [no.astype(np.uint16), nt])):
+            if not len(key):
+                continue
+            hot = _hot_keys(key)
+            if len(hot):
+                is_hot = hot[np.minimum(np.searchsorted(hot, key), len(hot) - 1)] == key
+                tp = target(hot, partitions)
+                marks = [np.full(len(hot), 0xFFFF, np.uint16), np.zeros(len(hot), np.uint8)][: len(cols)]
+                sent = [_named(key[is_hot], partitions), cols[0][is_hot], np.full(int(is_hot.sum()), _HOT, np.uint8), *(c[is_hot] for c in cols[1:])]
+                yield _batch([home], chunk, _COUNTED if kind == _WIDE else _COUNTED_NARROW, [_one(x) for x in sent])
+                key, cols = np.concatenate((key[~is_hot], hot)), [np.concatenate((c[~is_hot], m)) for c, m in zip(cols, marks, strict=True)]
+                tp = np.concatenate((target(key[: len(key) - len(hot)], partitions), tp))
+            else:
+                tp = target(key, partitions)
+            p, packs = deal(tp, [(key & _U(0xFFFFFFFF)).astype(np.uint32), (key >> _U(32)).astype(np.uint8), *cols])
+            yield _batch(p, chunk, kind, packs)
+
+    parts_: list = []
 
-_BITS = 26
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ctx = TaskContext.get()
+        seq = (ctx.partitionId() if ctx else 0) << 32
+        for b in batches:
+            data, offs = text_column(b, "text")
+            lo = 0
+            for g_lo, g_hi, d, o in chunks(data, offs, GROUP):
+                for lo in range(g_lo, g_hi, 30_000):  # two places for each set at most, numbered in 16 bits
+                    hi = min(lo + 30_000, g_hi)
+                    a, e = o[lo - g_lo], o[hi - g_lo]
+                    yield from of_group(b.column(0).slice(lo, hi - lo), d[a:e], o[lo - g_lo : hi - g_lo + 1] - a, seq)
+                    seq += 1
 
+    return run
 
-def _test(bitmap: np.ndarray, key: np.ndarray) -> np.ndarray:
-    at = key >> _U(64 - _BITS)
-    return (bitmap[(at >> _U(3)).astype(np.int64)] >> (at & _U(7)).astype(np.uint8)) & 1 > 0
 
+def _named(key: np.ndarray, partitions: int) -> np.ndarray:
+    """Key as it is known after the exchange: partition and the 40 bits that were sent."""
+    return target(key, partitions).astype(np.uint64) << _U(40) | (key & _LOW40)
 
-def _bitmap(keys: DataFrame) -> np.ndarray:
-    """Bitmap of the leading bits of the keys: 8 MB whatever their number; it only spares rows, a join decides."""
-    at = F.shiftrightunsigned("key", 64 - _BITS)
-    words_ = keys.select(at.alias("b")).groupBy(F.shiftright("b", 11).alias("w")).agg(F.collect_set((F.col("b") % 2048).cast("short")).alias("bits"))
 
-    def render(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            out = []
-            for bits in b.column(1):
-                m = np.zeros(2048, np.uint8)
-                m[bits.values.to_numpy(zero_copy_only=False).astype(np.int64)] = 1
-                out.append(np.packbits(m, bitorder="little").tobytes())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], names=["w", "m"])
-
-    got = words_.mapInArrow(render, "w long, m binary").toArrow()
-    out = np.zeros((1 << (_BITS - 11), 256), np.uint8)
-    for w, m in zip(got.column("w").to_pylist(), got.column("m").to_pylist(), strict=True):
-        out[w] = np.frombuffer(m, np.uint8)
-    return out.ravel()
-
-
-def _verify(pairs: DataFrame, reps: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
-    """Pairs ``a, b`` of set ids whose sets reach the similarity, decided on the whole texts of representatives."""
-    size = reps.select("sid", "n", "doc_id")
-    p = pairs.join(size.select(F.col("sid").alias("a"), F.col("n").alias("n_a"), F.col("doc_id").alias("d_a")), "a")
-    p = p.join(size.select(F.col("sid").alias("b"), F.col("n").alias("n_b"), F.col("doc_id").alias("d_b")), "b")
-    p = p.where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
-    p = p.join(texts.select(F.col("doc_id").alias("d_a"), F.col("text").alias("t_a")), "d_a").select("a", "b", "d_b", "t_a")
-    p = p.join(texts.select(F.col("doc_id").alias("d_b"), F.col("text").alias("t_b")), "d_b").select("a", "b", "t_a", "t_b")
+def _count(partitions: int):
+    """Counts the sets of each key and sends repeated entries back to their group with the count's logarithm."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got: dict[int, list] = {_WIDE: [], _NARROW_ROW: []}
         for b in batches:
-            for lo in range(0, b.num_rows, 256):
-                part = b.slice(lo, 256)
-                left, right = _sets(part, "t_a"), _sets(part, "t_b")
-                both = np.concatenate((left[0], right[0]))
-                of = np.concatenate((left[1], right[1]))
-                order = np.lexsort((both, of))
-                both, of = both[order], of[order]
-                same = np.bincount(of[1:][(both[1:] == both[:-1]) & (of[1:] == of[:-1])], minlength=part.num_rows) if len(both) > 1 else np.zeros(part.num_rows, int)
-                union = left[2] + right[2] - same
-                mine = (_set_ids(*left) == _plain(part, 0)) & (_set_ids(*right) == _plain(part, 1))  # not another row with the same id
-                ok = pa.array((100 * same >= percent * union) & (union > 0) & mine)
-                yield pa.RecordBatch.from_arrays([part.column(0).filter(ok), part.column(1).filter(ok)], names=["a", "b"])
+            kind = b.column(2).to_numpy()
+            passed = (kind == _HEAD) | (kind >= _COUNTED)
+            if passed.any():
+                yield b.filter(pa.array(passed))
+            for k, rows in got.items():
+                part = b.filter(pa.array(kind == k))
+                if part.num_rows:
+                    low, n = unpacked(part.column(3), np.uint32)
+                    high, _ = unpacked(part.column(4), np.uint8)
+                    cols = [unpacked(part.column(5), np.uint16)[0], *([unpacked(part.column(6), np.uint8)[0]] if k == _NARROW_ROW else [])]
+                    p = part.column(0).to_numpy()
+                    key = np.repeat(p.astype(np.uint64) << _U(40), n) | high.astype(np.uint64) << _U(32) | low
+                    rows.append((np.repeat(part.column(1).to_numpy(), n), key, *cols))
+        for k, rows in got.items():
+            if not rows:
+                continue
+            chunk, key, *cols = (np.concatenate(c) for c in zip(*rows, strict=True))
+            rows.clear()
+            order, bounds = sorted_runs(key)
+            size = np.diff(bounds)
+            marked = np.maximum.reduceat(cols[0][order] == 0xFFFF, bounds[:-1])
+            level = np.where(marked, _HOT, np.minimum(np.floor(4 * np.log2(size)), _HOT - 1)).astype(np.uint8)
+            keep = np.repeat((size > 1) | marked, size)
+            at, f = order[keep], np.repeat(level, size)[keep]
+            real = cols[0][at] != 0xFFFF
+            at, f = at[real], f[real]
+            if not len(at):
+                continue
+            c, code = np.unique(chunk[at], return_inverse=True)
+            _, packs = deal(code, [key[at], cols[0][at], f, *(x[at] for x in cols[1:])])
+            yield _batch((c % partitions).astype(np.int32), c, _COUNTED if k == _WIDE else _COUNTED_NARROW, packs)
 
-    return p.mapInArrow(run, "a long, b long")
+    return run
 
 
-def _plain(batch: pa.RecordBatch, i: int) -> np.ndarray:
-    return batch.column(i).to_numpy(zero_copy_only=False).view(np.uint64)
+def allocate_wide(place: np.ndarray, key: np.ndarray, level: np.ndarray, may_skip: np.ndarray) -> np.ndarray:
+    """Chosen entries: of each place all but ``may_skip`` subsets in sum, where those that do not repeat go first."""
+    repeated = np.bincount(place, minlength=len(may_skip))
+    keep = np.flatnonzero(repeated[place] > may_skip[place])
+    order = keep[np.lexsort((key[keep], level[keep], place[keep]))]
+    begin = np.searchsorted(place[order], np.arange(len(may_skip)))
+    rank = np.arange(len(order)) - begin[place[order]]
+    return order[rank < (repeated - may_skip)[place[order]]]
 
 
-def _sets(batch: pa.RecordBatch, name: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    data, offs = text_column(batch, name)
-    got, size = ([], []), []
-    for lo, _, d, o in chunks(data, offs):
-        s, of, n = shingle_sets(d, o)
-        got[0].append(s)
-        got[1].append(of + lo)
-        size.append(n)
-    return np.concatenate(got[0]), np.concatenate(got[1]), np.concatenate(size)
+def allocate_narrow(place: np.ndarray, tag: np.ndarray, level: np.ndarray, segments: np.ndarray, need: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Entries of places that can have a partner, and whether each is chosen.
 
+    A subset looked up whole counts one, with its neighbourhood two; what does not
+    repeat is free.  The increments of all subsets are taken from the cheapest on.
+    """
+    cost = np.exp2(level / 4.0)
+    cell = place << 6 | (tag & 63)
+    cells, code = np.unique(cell, return_inverse=True)
+    whole = np.bincount(code, np.where(tag < 64, cost, 0.0), len(cells))
+    both = np.bincount(code, cost, len(cells))
+    of = cells >> 6
+    least = need - 2 * (segments - np.bincount(of, minlength=len(need)))
+    first = np.minimum(whole, both / 2)
+    inc_cost = np.concatenate((first, both - first))
+    inc_cell = np.tile(np.arange(len(cells)), 2)
+    order = np.lexsort((inc_cell, inc_cost, of[inc_cell]))
+    owner = of[inc_cell[order]]
+    rank = np.arange(len(order)) - np.searchsorted(owner, np.arange(len(need)))[owner]
+    taken = np.bincount(inc_cell[order[rank < least[owner]]], minlength=len(cells))
+    chosen = (taken[code] == 2) | ((taken[code] == 1) & (tag < 64))
+    alive = (least > 0)[place]
+    return np.flatnonzero(alive), chosen[alive]
+
+
+def _allocate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Per group: rows of its sets (``n`` given), and the entries chosen of them (``key`` given)."""
+    heads: dict[int, list[np.ndarray]] = {}
+    got: dict[int, dict[int, list]] = {_COUNTED: {}, _COUNTED_NARROW: {}}
+    for b in batches:
+        kind, chunk = b.column(2).to_numpy(), b.column(1).to_numpy()
+        for i in np.flatnonzero(kind == _HEAD).tolist():
+            types = (np.int64, np.int64, np.uint64, np.uint8, np.uint32, np.uint32)
+            heads[int(chunk[i])] = [unpacked(b.column(3 + j).slice(i, 1), t)[0] for j, t in enumerate(types)]
+        for k, rows in got.items():
+            for i in np.flatnonzero(kind == k).tolist():
+                types = (np.uint64, np.uint16, np.uint8, np.uint8)[: 3 + (k == _COUNTED_NARROW)]
+                rows.setdefault(int(chunk[i]), []).append([unpacked(b.column(3 + j).slice(i, 1), t)[0] for j, t in enumerate(types)])
+    for chunk, (doc, size, sid, null, which, info) in heads.items():
+        out = [(doc, null > 0, size, sid, np.zeros(len(doc), np.uint64), np.zeros(len(doc), bool), np.zeros(len(doc), bool))]
+        for k, rows in got.items():
+            if chunk not in rows:
+                continue
+            key, place, level, *tag = (np.concatenate(c) for c in zip(*rows.pop(chunk), strict=True))
+            place = place.astype(np.int64)
+            if k == _COUNTED:
+                pick = allocate_wide(place, key, level, np.where(info >> 31, 0, info).astype(np.int64))
+                chosen = np.ones(len(pick), bool)
+            else:
+                need = (info & 0x7FFFFFFF).astype(np.int64)
+                pick, chosen = allocate_narrow(place, tag[0], level, need >> 8, need & 255)
+            d = which[place[pick]]
+            out.append((doc[d], np.zeros(len(d), bool), np.zeros(len(d), np.int64), sid[d], key[pick], np.ones(len(d), bool), chosen))
+        doc, gone, n, s, key, is_key, chosen = (np.concatenate(c) for c in zip(*out, strict=True))
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(doc, mask=gone), pa.array(n, mask=is_key), pa.array(s.view(np.int64)), pa.array(key.view(np.int64), mask=~is_key), pa.array(chosen)],
+            names=["doc_id", "n", "sid", "key", "chosen"],
+        )
+
+
+def set_bits(s: np.ndarray, size: np.ndarray) -> list[bytes]:
+    """Bitmap of each set with about four bits for each shingle (a power of two of them)."""
+    out, begin = [], np.cumsum(size) - size
+    for b, n in zip(begin.tolist(), size.tolist(), strict=True):
+        width = max(64, 1 << (4 * n - 1).bit_length())
+        m = np.zeros(width, np.uint8)
+        m[(s[b : b + n] & _U(width - 1)).astype(np.int64)] = 1
+        out.append(np.packbits(m, bitorder="little").tobytes())
+    return out
 
-def _stars(members: DataFrame) -> DataFrame:
-    """Pairs of each group's smallest member with the others."""
-    low = members.groupBy("key").agg(F.min("sid").alias("a"))
-    return members.join(low, "key").where("sid <> a").select("a", F.col("sid").alias("b")).distinct()
 
+def most_shared(a: bytes, b: bytes, n_a: int, n_b: int) -> int:
+    """Bound on the shingles two sets share: common bits, and those of either set that fell on a bit already set."""
+    x, y = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
+    while len(x) > len(y):
+        x = x[: len(x) // 2] | x[len(x) // 2 :]
+    while len(y) > len(x):
+        y = y[: len(y) // 2] | y[len(y) // 2 :]
+    bits = lambda v: int(np.bitwise_count(v).sum())
+    return bits(x & y) + min(n_a - bits(x), n_b - bits(y))
+
+
+def word_shingles(text: str | None, k: int = 5) -> set:
+    """The set of word sequences a text stands for."""
+    w = (text or "").encode().lower().split()
+    return {tuple(w)} if 0 < len(w) < k else set(zip(*(w[i:] for i in range(k)), strict=False))
+
+
+def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts that have the set they were chosen for, with the set's bitmap."""
+    for b in batches:
+        data, offs = text_column(b, "text")
+        want = b.column(b.schema.get_field_index("sid")).to_numpy(zero_copy_only=False).view(np.uint64)
+        for lo, hi, d, o in chunks(data, offs):
+            s, _, size = shingle_sets(d, o)
+            ok = pa.array(_set_ids(s, size) == want[lo:hi])
+            part = b.slice(lo, hi - lo).select(["sid", "doc_id", "text"])
+            cols = [*part.columns, pa.array(size.astype(np.int64)), pa.array(set_bits(s, size), pa.binary())]
+            yield pa.RecordBatch.from_arrays([c.filter(ok) for c in cols], names=["sid", "doc_id", "text", "n", "bits"])
+
+
+def _verified(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
+    """Pairs ``a, b`` of set ids whose sets reach the similarity: sizes, then the bound on bitmaps, then the words."""
+    side = lambda name, cols: reps.select(F.col("sid").alias(name), *(F.col(c).alias(f"{c}_{name}") for c in cols))
+    p = pairs.join(side("a", ["n", "bits"]), "a").join(side("b", ["n", "bits"]), "b")
+    p = p.where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
 
-def _other_stars(members: DataFrame, seed: int) -> DataFrame:
-    """The same with a member picked by hash, and only towards other components."""
-    low = members.groupBy("key").agg(F.min(F.struct(F.xxhash64("sid", F.lit(seed)).alias("x"), "sid", "c")).alias("m"))
-    return members.join(low, "key").where(F.col("c") != F.col("m.c")).select(F.least("sid", "m.sid").alias("a"), F.greatest("sid", "m.sid").alias("b")).distinct()
+    def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = zip(*(b.column(c).to_pylist() for c in ("bits_a", "bits_b", "n_a", "n_b")), strict=True)
+            ok = pa.array([(100 + percent) * most_shared(x, y, m, n) >= percent * (m + n) for x, y, m, n in rows], pa.bool_())
+            yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(c)).filter(ok) for c in ("a", "b")], names=["a", "b"])
+
+    p = p.mapInArrow(bound, "a long, b long")
+    p = p.join(side("a", ["text"]), "a").join(side("b", ["text"]), "b")
+
+    def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last: tuple = (None, set())
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 1024):
+                b = batch.slice(lo, 1024)
+                a_id, ok = b.column(b.schema.get_field_index("a")).to_pylist(), []
+                t_a, t_b = b.column(b.schema.get_field_index("text_a")), b.column(b.schema.get_field_index("text_b"))
+                for i, a in enumerate(a_id):
+                    if a != last[0]:
+                        last = (a, word_shingles(t_a[i].as_py()))
+                    y = word_shingles(t_b[i].as_py())
+                    same = len(last[1] & y)
+                    ok.append(100 * same >= percent * (len(last[1]) + len(y) - same))
+                keep = pa.array(ok, pa.bool_())
+                yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(c)).filter(keep) for c in ("a", "b")], names=["a", "b"])
+
+    return p.mapInArrow(exact, "a long, b long")
+
+
+def _stars(members: DataFrame, seed: int) -> DataFrame:
+    """Pairs of one member of each group, picked by hash, with the members of other components."""
+    pick = F.min(F.struct(F.xxhash64("sid", F.lit(seed)).alias("x"), F.col("sid").alias("s"), F.col("c").alias("k")))
+    centre = members.groupBy("key").agg(pick.alias("m")).select("key", "m.s", "m.k")
+    met = members.join(centre, "key").where("c <> k")
+    return met.select(F.least("sid", "s").alias("a"), F.greatest("sid", "s").alias("b")).distinct()
 
 
 def _across(members: DataFrame) -> DataFrame:
-    """Pairs of a group's members that are not yet in one component; ``members`` has ``key, sid, c``."""
-    left = members.select("key", F.col("sid").alias("a"), F.col("c").alias("c_a"))
-    right = members.select("key", F.col("sid").alias("b"), F.col("c").alias("c_b"))
-    return left.join(right, "key").where("a < b and c_a <> c_b").select("a", "b").distinct()
-
+    """Pairs of a group's members that are not in one component and of which one chose the subset."""
+    left = members.where("chosen").select("key", F.col("sid").alias("s"), F.col("c").alias("k"))
+    met = left.join(members, "key").where("c <> k")
+    return met.select(F.least("sid", "s").alias("a"), F.greatest("sid", "s").alias("b")).distinct()
 
-def _labelled(members: DataFrame, comp: DataFrame) -> DataFrame:
-    return members.join(comp.select(F.col("id").alias("sid"), F.col("component").alias("c0")), "sid", "left").select("key", "sid", F.coalesce("c0", "sid").alias("c"))
 
+def _open(members: DataFrame, comp: DataFrame | None) -> DataFrame:
+    """Members with their component, of groups that hold more than one component."""
+    m = members.withColumn("c", F.col("sid")) if comp is None else (
+        members.join(comp.select(F.col("id").alias("sid"), "component"), "sid", "left").select("key", "sid", "chosen", F.coalesce("component", "sid").alias("c"))
+    )
+    several = m.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.max("chosen").alias("any")).where("lo <> hi and any")
+    return m.join(several.select("key"), "key", "left_semi")
 
-def _as_links(comp: DataFrame) -> DataFrame:
-    """The components found so far as links to their smallest id, so that later runs do not walk their links again."""
-    return comp.where("id <> component").select(F.col("component").alias("a"), F.col("id").alias("b"))
 
+def _mass(members: DataFrame) -> tuple[int, int]:
+    """Members of open groups, and the pairs across their components that are left."""
+    per = members.groupBy("key", "c").agg(F.count("*").alias("x")).groupBy("key").agg(F.sum("x").alias("n"), F.sum(F.col("x") * F.col("x")).alias("q"))
+    r = per.agg(F.sum("n").alias("n"), F.sum(F.col("n").cast("double") * F.col("n") - F.col("q")).alias("pairs")).first()
+    return int(r.n or 0), int((r.pairs or 0) / 2)
 
-def _open_groups(members: DataFrame) -> DataFrame:
-    """Groups that still hold more than one component, with their size."""
-    return members.groupBy("key").agg(F.count("*").alias("size"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("key", "size")
 
-
-def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", small: int = SMALL_GROUP) -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id`` of every row.
 
     Rows link when their sets of 5-word shingles have a Jaccard similarity of at
     least ``percent``; ``component_id`` is the smallest id reachable by links.  Equal
     sets form one class, of which one text is compared.  Texts without words (null,
-    empty, white space) have an empty set and stay alone; rows with equal ids share
-    the id's component only through their own links; a null id is kept and is
-    nobody's component.  Only similarities of 0.75 and more are supported.
-
-    Groups of up to ``small`` classes that share an index entry are compared pair by
-    pair; a larger group first links to its smallest member, and what then still
-    spans several components goes through a second exact filter (prefixes of the
-    shingles, rarest first), so no group is expanded into all its pairs unless its
-    members nearly agree.
+    empty, white space) have an empty set and stay alone; rows of one id and different
+    texts each have their own links; a row with a null id is kept, links with nothing and
+    has a null component; an empty table gives no rows.  Only similarities of
+    0.75 and more are supported.
+
+    A group of classes that meet in a chosen subset is not expanded into its pairs:
+    one member, another in each round, is compared with those of other components,
+    until few pairs across components are left or a round finds no link; only the pairs
+    that are then still across components are compared one by one.
     """
     if not 75 <= percent <= 100:
         raise ValueError("percent has to be from 75 to 100")
     spark = docs.sparkSession
+    partitions = parts(spark)
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     made: list[str] = []
 
@@ -308,60 +481,44 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
         made.append(path)
         return out
 
-    sizes = kept(_mapped(src, _describe, "doc_id long, n long, sid long"), "sizes")
-    reps = sizes.where("n > 0 and doc_id is not null").groupBy("sid").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"))
-    texts = src.where("doc_id is not null")
-
-    # one pass: groups of two distinct members are pairs already, larger ones are looked at again
-    entry = "key long, sid long"
-    groups = _mapped(src.where("doc_id is not null"), _entries(index_entries), entry).groupBy("key").agg(F.count("*").alias("size"), F.min("sid").alias("a"), F.max("sid").alias("b")).where("a <> b")
-    groups = kept(groups, "groups")
-    release(spark)
-    large = groups.where("size > 2").select("key")
-    twos = groups.where("size = 2").select("a", "b").distinct()
-    members = _mapped(src.where("doc_id is not null"), _entries(index_entries), entry, _bitmap(large)).distinct().join(large, "key")
-    members = kept(members, "members")
-    release(spark)
-
-    links = kept(_verify(twos.unionByName(_stars(members)).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), reps, texts, percent), "links")
-    comp, path = connected_components(links)
-    made.append(path)
-
-    named = _labelled(members, comp)
-    open_ = kept(_open_groups(named), "open")
-    near = _across(named.join(open_.where(F.col("size") <= small), "key"))
-    far = _other_stars(named.join(open_.where(F.col("size") > small), "key"), 1)
-    links = kept(_as_links(comp).unionByName(_verify(near.unionByName(far).distinct(), reps, texts, percent)), "links")
-    comp, path = connected_components(links)
-    made.append(path)
-
-    named = _labelled(members, comp)
-    still = _open_groups(named).where(F.col("size") > small)
-    hot = kept(named.join(still, "key").select("sid").distinct(), "hot")
-    links = kept(_as_links(comp).unionByName(_verify(_prefix_pairs(texts, reps, hot, comp), reps, texts, percent)), "links")
-    comp2, _ = connected_components(links)
-
-    # ids per class: the smallest doc_id of a component's classes
-    ids = reps.join(comp2.select(F.col("id").alias("sid"), "component"), "sid").groupBy("component").agg(F.min("doc_id").alias("component_id"))
-    of_class = reps.join(comp2.select(F.col("id").alias("sid"), "component"), "sid", "left").join(ids, "component", "left").select("sid", F.coalesce("component_id", "doc_id").alias("component_id"))
-    out = sizes.join(of_class, "sid", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
-    for path in made[1:]:
-        drop(spark, path)
-    return out
-
-
-def _prefix_pairs(texts: DataFrame, reps: DataFrame, hot: DataFrame, comp: DataFrame) -> DataFrame:
-    """Candidate pairs among the classes of ``hot`` by prefixes of their shingles in order of rising frequency.
-
-    Sets that reach the similarity share at least 3/4 of the larger size, so the
-    rarest n - ceil(3n/4) + 1 shingles of each meet.  Frequencies are counted among
-    the classes of ``hot`` alone.  Shingles that occur once come first in the order
-    and meet nobody, so the end of a prefix is counted from the most frequent one.
-    """
-    chosen = texts.join(reps.join(hot, "sid").select("doc_id"), "doc_id")
-    tokens = _mapped(chosen, _entries(lambda s, of, size: (s, of)), "key long, sid long").join(hot, "sid", "left_semi")
-    common = tokens.groupBy("key").agg(F.count("*").alias("f")).where("f > 1")
-    listed = tokens.join(common, "key").distinct().withColumn("from_end", F.row_number().over(Window.partitionBy("sid").orderBy(F.desc("f"), F.desc("key"))))
-    listed = listed.join(reps.select("sid", "n"), "sid").where(F.col("from_end") >= F.ceil(3 * F.col("n") / 4))
-    named = _labelled(listed.select("key", "sid"), comp)
-    return _across(named.join(_open_groups(named).select("key"), "key"))
+    rows = src.mapInArrow(_entries(partitions), _ROW).repartitionById(partitions, F.col("p")).mapInArrow(_count(partitions), _ROW)
+    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(_allocate, "doc_id long, n long, sid long, key long, chosen boolean")
+    found = kept(rows, "found")
+    sets = found.where("key is null").select("doc_id", "n", "sid")
+    members = found.where("key is not null").groupBy("key", "sid").agg(F.max("chosen").alias("chosen"))
+    members = kept(_open(members, None).select("key", "sid", "chosen"), "members")
+    chosen = sets.where("n > 0 and doc_id is not null").join(members.select("sid").distinct(), "sid", "left_semi")
+    chosen = chosen.groupBy("sid").agg(F.min("doc_id").alias("doc_id"))
+    reps = src.join(chosen, "doc_id").select("sid", "doc_id", "text").mapInArrow(_described, "sid long, doc_id long, text string, n long, bits binary")
+    reps = kept(reps.dropDuplicates(["sid"]), "classes")
+
+    comp: DataFrame | None = None
+    opened, found_links, round_ = kept(_open(members, None), "open"), 1, 0
+    while True:
+        n, pairs = _mass(opened)
+        if not pairs:
+            break
+        last = pairs <= 4 * n or not found_links
+        new = kept(_verified(_across(opened) if last else _stars(opened, round_), reps, percent), "links")
+        found_links = new.count()
+        if found_links:
+            old = new if comp is None else new.unionByName(comp.where("id <> component").select(F.col("component").alias("a"), F.col("id").alias("b")))
+            comp, path = connected_components(old)
+            made.append(path)
+        if last:
+            break
+        round_ += 1
+        opened = kept(_open(members, comp), "open")
+
+    known = sets.where("n > 0 and doc_id is not null")
+    classes = known.groupBy("sid").agg(F.min("doc_id").alias("least"))
+    if comp is not None:
+        classes = classes.join(comp.select(F.col("id").alias("sid"), "component"), "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        least = classes.groupBy("component").agg(F.min("least").alias("component_id"))
+        classes = classes.join(least, "component").select("sid", "component_id")
+    else:
+        classes = classes.withColumnRenamed("least", "component_id")
+    # an empty set or a null id is nobody's copy
+    out = sets.join(classes, "sid", "left")
+    alone = (F.col("n") == 0) | F.col("doc_id").isNull()
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(alone, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
