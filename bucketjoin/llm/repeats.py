@@ -3,19 +3,26 @@
 Every string of ``LENGTH`` bytes is assigned to an anchor, the smallest hash among
 its ``K``-byte substrings; runs of strings with one anchor form an anchored piece.
 Equal strings have equal anchors, so all occurrences of a string meet in the bin of
-their anchor, wherever they are.
+their anchor, wherever they are.  A bin's different pieces go through an enhanced
+suffix array: a scan of its common-prefix intervals gives the repeats and where they
+occur.  A bin too large for one task is split by more of the bytes around its anchor
+until each part fits, and each part is scanned in the same way.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import xxhash
+from pyspark import TaskContext
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import drop, release, stage
+from .blobs import deal, packed, target, unpacked
+from .shared import drop, parts, stage
 from .textbytes import _BYTE, chunks, gather_runs, mix, positional_hash, substring_hashes, text_column
 
 __all__ = ["anchored_pieces", "repeat_groups", "repeated_spans", "remove_repeats", "LENGTH", "K"]
@@ -172,24 +179,16 @@ def later_spans(data: np.ndarray, begin: np.ndarray, end: np.ndarray, place: np.
     return starts[np.array(out_at, np.int64)], np.array(out_len, np.int64)
 
 
-_INDEX = "doc_id long, s long, e long, k int, a long, c long"
-
-
-def _index(batches):
-    """Anchored pieces of whole texts, without their bytes."""
-    for b in batches:
-        data, offs = text_column(b, "text")
-        ids = b.column(b.schema.get_field_index("doc_id")).to_numpy(zero_copy_only=False)
-        for lo, hi, part, o in chunks(data, offs):
-            for base, seg, s0, s1 in _segments(part, o):
-                t, s, e, a, h, c = anchored_pieces(seg, s0, s1)
-                if not len(t):
-                    continue
-                d = np.searchsorted(o, s + base, side="right") - 1
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(x) for x in (ids[lo + d].astype(np.int64), s + base - o[d], e + base - o[d], (a - s).astype(np.int32), h.view(np.int64), c.view(np.int64))],
-                    names=["doc_id", "s", "e", "k", "a", "c"],
-                )
+#: Different pieces of a bin that one task holds; a larger bin is split first.
+BIN = 1000
+#: An anchor with so many different pieces in one group of texts is not sent to a single partition.
+LOCAL_HOT = 32
+#: Bytes of text whose pieces are exchanged together.
+GROUP = 8 << 20
+_MASK40, _MASK48 = _U((1 << 40) - 1), _U((1 << 48) - 1)
+_ROW = "p int, kind byte, a binary, b binary, c binary, d binary, e binary, f binary, g binary, h binary, i binary"
+_SENT, _PASSED = 0, 1
+_FOUND = "doc long, th long, s long, e long, a long, k int, hot boolean"
 
 
 def _segments(part: np.ndarray, o: np.ndarray, size: int = 1 << 20):
@@ -205,36 +204,223 @@ def _segments(part: np.ndarray, o: np.ndarray, size: int = 1 << 20):
         yield base, part[base:stop], lo[some], hi[some]
 
 
-def _bytes_of(batches):
-    """Bytes of the wanted pieces ``w`` of each text."""
+def _group_pieces(data: np.ndarray, offs: np.ndarray):
+    """Pieces of a group of texts: text, begin in it, length, anchor's place in the piece, anchor hash, content hash."""
+    out = []
+    for lo, _, part, o in chunks(data, offs):
+        for base, seg, s0, s1 in _segments(part, o):
+            _, s, e, a, h, c = anchored_pieces(seg, s0, s1)
+            if len(s):
+                d = np.searchsorted(o, s + base, side="right") - 1
+                out.append((d + lo, s + base - o[d], e - s, a - s, h, c))
+    return [np.concatenate(x) for x in zip(*out, strict=True)] if out else None
+
+
+def _places(batches):
+    """Texts by groups: order key, tie key, bytes and offsets."""
+    for b in batches:
+        data, offs = text_column(b, "text")
+        doc, th = (b.column(b.schema.get_field_index(c)).to_numpy(zero_copy_only=False) for c in ("doc", "th"))
+        for lo, hi, d, o in chunks(data, offs, GROUP):
+            yield doc[lo:hi], th[lo:hi], d, o
+
+
+def _found(doc, th, s, e, a=None, k=None, hot=None) -> pa.RecordBatch:
+    """Rows of spans that are gone (no anchor), or of pieces whose bytes are wanted."""
+    n = len(doc)
+    rest = [pa.nulls(n, t) for t in (pa.int64(), pa.int32(), pa.bool_())] if a is None else [pa.array(a.view(np.int64)), pa.array(k.astype(np.int32)), pa.array(hot)]
+    return pa.RecordBatch.from_arrays([*(pa.array(x.astype(np.int64)) for x in (doc, th, s, e)), *rest], names=["doc", "th", "s", "e", "a", "k", "hot"])
+
+
+def _runs(*keys: np.ndarray) -> np.ndarray:
+    """True at each row that differs from the one before it."""
+    head = np.ones(len(keys[0]), bool)
+    head[1:] = False
+    for k in keys:
+        head[1:] |= k[1:] != k[:-1]
+    return head
+
+
+def _merged(doc, th, s, e):
+    """Spans of one text that touch, as one; the rows come sorted by text and begin."""
+    if not len(doc):
+        return doc, th, s, e
+    text = np.cumsum(_runs(doc, th))
+    shift = text * (int(e.max()) + 1)
+    reach = np.maximum.accumulate(e + shift)
+    head = np.ones(len(doc), bool)
+    head[1:] = s[1:] + shift[1:] > reach[:-1]
+    at = np.flatnonzero(head)
+    return doc[at], th[at], s[at], np.maximum.reduceat(e, at)
+
+
+def _dealt(partitions: int):
+    """Pieces of whole texts without their bytes, dealt by anchor; of equal pieces in a group only the earliest."""
+
+    def rows(p, kind, cols) -> pa.RecordBatch:
+        n = len(p)
+        cols = [*cols, *[pa.nulls(n, pa.binary())] * (9 - len(cols))]
+        return pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), pa.array(np.full(n, kind, np.int8)), *cols], names=["p", "kind", *"abcdefghi"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ctx = TaskContext.get()
+        home = ctx.partitionId() if ctx else 0
+        for doc, th, data, offs in _places(batches):
+            got = _group_pieces(data, offs)
+            if got is None:
+                continue
+            home += 1
+            t, s, n, k, h, c = got
+            order = np.lexsort((s, th[t], doc[t]))
+            order = order[np.argsort(h[order] + c[order] * _U(3), kind="stable")]
+            t, s, n, k, h, c = (x[order] for x in (t, s, n, k, h, c))
+            d, y = doc[t], th[t]
+            head = _runs(h, c)
+            first = np.flatnonzero(head)[np.cumsum(head) - 1]
+            gone = (d != d[first]) | (y != y[first]) | (s != s[first])
+            if gone.any():
+                out = np.flatnonzero(gone)
+                out = out[np.lexsort((s[out], y[out], d[out]))]
+                gd, gy, gs, ge = _merged(d[out], y[out], s[out], s[out] + n[out])
+                one = np.array([0, len(gd)])
+                yield rows([home % partitions], _PASSED, [packed(x.astype(np.int64), one) for x in (gd, gy, gs, ge)])
+            d, y, s, n, k, h, c = (x[head] for x in (d, y, s, n, k, h, c))
+            anchors, code, kinds = np.unique(h, return_inverse=True, return_counts=True)
+            hot = (kinds >= LOCAL_HOT)[code]
+            if hot.any():
+                one = np.array([0, int(hot.sum())])
+                cols = [x[hot].astype(np.int64) for x in (d, y, s, s + n)] + [_named(h[hot], partitions).view(np.int64), k[hot].astype(np.int64)]
+                yield rows([home % partitions], _PASSED, [packed(x, one) for x in cols])
+                marks = anchors[kinds >= LOCAL_HOT]
+                h = np.concatenate((h[~hot], marks))
+                d, y, s, n, k, c = (np.concatenate((x[~hot], np.zeros(len(marks), x.dtype))) for x in (d, y, s, n, k, c))
+            order = np.lexsort((s, y, d))
+            d, y, s, n, k, h, c = (x[order] for x in (d, y, s, n, k, h, c))
+            cols = [h.astype(np.uint32), (h >> _U(32)).astype(np.uint8), c.astype(np.uint32), (c >> _U(32)).astype(np.uint16), d, y, s.astype(np.uint32), n.astype(np.uint8), k.astype(np.uint8)]
+            p, packs = deal(target(h, partitions), cols)
+            yield rows(p, _SENT, packs)
+
+    return run
+
+
+def _named(h: np.ndarray, partitions: int) -> np.ndarray:
+    """Anchor as it is known after the exchange: partition and the 40 bits that were sent."""
+    return target(h, partitions).astype(np.uint64) << _U(40) | (h & _MASK40)
+
+
+_TYPES = (np.uint32, np.uint8, np.uint32, np.uint16, np.int64, np.int64, np.uint32, np.uint8, np.uint8)
+
+
+def _met(most: int):
+    """Pieces by anchor: later copies are spans; the earliest of each content is wanted where the anchor has several contents."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = []
+        for b in batches:
+            kind = b.column(1).to_numpy()
+            for i in np.flatnonzero(kind == _PASSED).tolist():
+                one = b.slice(i, 1)
+                cols = [unpacked(one.column(2 + j), np.int64)[0] for j in range(6) if one.column(2 + j).null_count == 0]
+                if len(cols) == 4:
+                    yield _found(*cols)
+                else:
+                    yield _found(*cols[:4], cols[4].view(np.uint64), cols[5], np.ones(len(cols[0]), bool))
+            part = b.filter(pa.array(kind == _SENT))
+            if part.num_rows:
+                cols = [unpacked(part.column(2 + j), t) for j, t in enumerate(_TYPES)]
+                p = np.repeat(part.column(0).to_numpy().astype(np.uint64), cols[0][1])
+                a = p << _U(40) | cols[1][0].astype(np.uint64) << _U(32) | cols[0][0]
+                c = cols[3][0].astype(np.uint64) << _U(32) | cols[2][0]
+                got.append((a, c, *(x[0] for x in cols[4:])))
+        if not got:
+            return
+        a, c, d, y, s, n, k = (np.concatenate(x) for x in zip(*got, strict=True))
+        got.clear()
+        order = np.lexsort((s, y, d, c, a))
+        a, c, d, y, s, n, k = (x[order] for x in (a, c, d, y, s, n, k))
+        s = s.astype(np.int64)
+        mark = n == 0
+        bin_head = _runs(a)
+        begin = np.flatnonzero(bin_head)
+        code = np.cumsum(bin_head) - 1
+        marked = np.maximum.reduceat(mark, begin)[code] if len(begin) else mark
+        head = _runs(a, c, n, k) & ~mark
+        real = np.flatnonzero(~mark)
+        kinds = np.bincount(code[head], minlength=len(begin))[code]
+        first = np.maximum.accumulate(np.where(head, np.arange(len(a)), 0))
+        gone = real[(d[real] != d[first[real]]) | (y[real] != y[first[real]]) | (s[real] != s[first[real]])]
+        gone = gone[np.lexsort((s[gone], y[gone], d[gone]))]
+        for lo in range(0, len(gone), 1 << 18):
+            g = gone[lo : lo + (1 << 18)]
+            yield _found(*_merged(d[g], y[g], s[g], s[g] + n[g]))
+        want = np.flatnonzero(head & ((kinds > 1) | marked))
+        for lo in range(0, len(want), 1 << 18):
+            w = want[lo : lo + (1 << 18)]
+            yield _found(d[w], y[w], s[w], s[w] + n[w], a[w], k[w], marked[w] | (kinds[w] > most))
+
+    return run
+
+
+_HELD = "a long, c long, lo int, hi int, k int, doc long, th long, s long, piece binary"
+
+
+def _held(rows: list[tuple]) -> pa.RecordBatch:
+    cols = list(zip(*rows, strict=True)) if rows else [[]] * 9
+    types = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["a", "c", "lo", "hi", "k", "doc", "th", "s", "piece"])
+
+
+def _bytes_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Bytes of the wanted pieces ``w`` of each text; ``c`` says whether the bin is to be split."""
     for b in batches:
         data, offs = text_column(b, "text")
-        ids = b.column(b.schema.get_field_index("doc_id")).to_pylist()
-        raw = data.tobytes()
-        docs, rows = [], b.column(b.schema.get_field_index("w")).to_pylist()
-        out: dict[str, list] = {n: [] for n in ("doc_id", "s", "a", "hot", "piece")}
-        for i, w in enumerate(rows):
-            for x in w or ():
-                out["doc_id"].append(ids[i])
-                out["s"].append(x["s"])
-                out["a"].append(x["a"])
-                out["hot"].append(x["hot"])
-                out["piece"].append(raw[offs[i] + x["s"] : offs[i] + x["e"]])
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(out["doc_id"], pa.int64()), pa.array(out["s"], pa.int64()), pa.array(out["a"], pa.int64()), pa.array(out["hot"], pa.bool_()), pa.array(out["piece"], pa.binary())],
-            names=["doc_id", "s", "a", "hot", "piece"],
-        )
-
-
-def _pieces_of(table):
+        doc, th, wanted = (b.column(b.schema.get_field_index(c)) for c in ("doc", "th", "w"))
+        raw, rows = data.tobytes(), []
+        for i in range(b.num_rows):
+            d, y, base = doc[i].as_py(), th[i].as_py(), int(offs[i])
+            for w in wanted[i].as_py():
+                rows.append((w["a"], int(w["hot"]), 0, LENGTH - K, w["k"], d, y, w["s"], raw[base + w["s"] : base + w["e"]]))
+            if len(rows) > 20_000:
+                yield _held(rows)
+                rows = []
+        yield _held(rows)
+
+
+def _signed(x: int) -> int:
+    return x - (1 << 64) if x >> 63 else x
+
+
+def _split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Parts of pieces for either half of the strings' places around the anchor, keyed by the bytes all strings of the half share.
+
+    A string that begins ``i`` bytes before the anchor covers ``[-i, LENGTH - i)``
+    around it; all with ``lo <= i <= hi`` share ``[-lo, LENGTH - hi)``.  At
+    ``lo == hi`` these are the strings themselves.
+    """
+    for b in batches:
+        out = []
+        for r in b.to_pylist():
+            k, piece = r["k"], r["piece"]
+            mid = (r["lo"] + r["hi"]) // 2
+            for lo, hi in {(r["lo"], mid), (min(mid + 1, r["hi"]), r["hi"])}:
+                if max(lo, k + LENGTH - len(piece)) > min(hi, k):
+                    continue  # the piece holds no such string; if it does, it holds all they share
+                core, begin = piece[k - lo : k - hi + LENGTH], max(0, k - hi)
+                part = piece[begin : k - lo + LENGTH]
+                key = xxhash.xxh3_64_intdigest(core, seed=lo * 128 + hi)
+                out.append((_signed(key) ^ r["a"], _signed(xxhash.xxh3_64_intdigest(part, seed=k - begin)), lo, hi, k - begin, r["doc"], r["th"], r["s"] + begin, part))
+        yield _held(out)
+
+
+def _pieces_of(table: pa.Table):
     col = table.column("piece").combine_chunks() if isinstance(table.column("piece"), pa.ChunkedArray) else table.column("piece")
     col = col.cast(pa.large_binary())
     offs = np.frombuffer(col.buffers()[1], np.int64, len(col) + 1, col.offset * 8)
     data = np.frombuffer(col.buffers()[2], np.uint8)[offs[0] : offs[-1]]
-    return data, offs - offs[0], table.column("doc_id").to_numpy(), table.column("s").to_numpy()
+    return data, offs - offs[0], *(table.column(c).to_numpy() for c in ("a", "doc", "th", "s"))
 
 
-def _bins(batches, rows: int = 2048):
+def _bins(batches: Iterator[pa.RecordBatch], rows: int = 2048) -> Iterator[pa.RecordBatch]:
     """Later occurrences in bins that arrive sorted by anchor; a bin is held whole, it is bounded."""
     rest = None
     for b in batches:
@@ -252,90 +438,111 @@ def _bins(batches, rows: int = 2048):
         yield from _spans_of(rest)
 
 
-def _spans_of(t):
+def _spans_of(t: pa.Table) -> Iterator[pa.RecordBatch]:
     if not t.num_rows:
         return
-    data, offs, doc, s = _pieces_of(t)
-    owner = np.repeat(np.arange(len(doc)), np.diff(offs))
-    inner = np.arange(len(data)) - offs[:-1][owner]
+    data, offs, a, doc, th, s = _pieces_of(t)
+    order = np.lexsort((s, th, doc, a))
+    again = order[~_runs(a[order], doc[order], th[order], s[order])]  # a repeated row's pieces
+    begin, end = np.delete(offs[:-1], again), np.delete(offs[1:], again)
+    doc, th, s = (np.delete(x, again) for x in (doc, th, s))
+    owner = np.repeat(np.arange(len(doc)), end - begin)
+    at = gather_runs(begin, end - begin)
     rank = np.empty(len(data), np.int64)  # corpus order of every byte position
-    rank[np.lexsort((s[owner] + inner, doc[owner]))] = np.arange(len(data))
-    at, length = later_spans(data, offs[:-1], offs[1:], rank)
-    p = np.searchsorted(offs, at, side="right") - 1
-    b = s[p] + at - offs[p]
-    yield pa.RecordBatch.from_arrays([pa.array(doc[p]), pa.array(b), pa.array(b + length)], names=["doc_id", "b", "e"])
-
-
-def _strings(batches):
-    """Two hashes of every string of the pieces of hot bins."""
-    for t in batches:
-        if not t.num_rows:
-            continue
-        data, offs, doc, s = _pieces_of(t)
-        count = np.maximum(np.diff(offs) - LENGTH + 1, 0)
-        at = gather_runs(offs[:-1], count)
-        p = np.repeat(np.arange(len(doc)), count)
-        x = substring_hashes(positional_hash(_BYTE[data]), at, at + LENGTH)
-        y = substring_hashes(positional_hash(_BYTE[data ^ 0x5A]), at, at + LENGTH)
-        yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(y.view(np.int64)), pa.array(doc[p]), pa.array(s[p] + at - offs[p])], names=["x", "y", "doc_id", "b"])
-
-
-def _digest(batches):
+    rank[at[np.lexsort((s[owner] + at - begin[owner], th[owner], doc[owner]))]] = np.arange(len(at))
+    at, length = later_spans(data, begin, end, rank)
+    p = np.searchsorted(begin, at, side="right") - 1
+    b = s[p] + at - begin[p]
+    order = np.lexsort((b, th[p], doc[p]))
+    yield _found(*_merged(doc[p][order], th[p][order], b[order], (b + length)[order]))
+
+
+def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         data, offs = text_column(b, "text")
-        spans = b.column(b.schema.get_field_index("spans")).to_pylist()
-        rows = []
-        for i, sp in enumerate(spans):
-            text = data[offs[i] : offs[i + 1]]
-            gone = np.zeros(len(text) + 1, np.int32)
-            if sp:
-                np.add.at(gone, [x["b"] for x in sp], 1)
-                np.add.at(gone, [x["e"] for x in sp], -1)
-            gone = np.cumsum(gone[:-1]) > 0
-            runs = int((gone & ~np.concatenate(([False], gone[:-1]))).sum()) if len(gone) else 0
-            rows.append((len(text), int(gone.sum()), runs, hashlib.sha256(text[~gone].tobytes()).hexdigest()))
-        cols = list(zip(*rows)) if rows else [[], [], [], []]
-        yield pa.RecordBatch.from_arrays(
-            [b.column(b.schema.get_field_index("doc_id")).cast(pa.int64()), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3], pa.string())],
-            names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"],
-        )
-
-
-def repeated_spans(docs: DataFrame, hot: int = 2000) -> DataFrame:
-    """``doc_id, b, e``: spans of bytes covered by a string that also starts earlier.
-
-    Pieces of equal content collapse first, so copies never reach a bin.  A bin of
-    more than ``hot`` different pieces is not held in one task: its strings are
-    hashed and grouped instead, which gives the same spans.
+        spans = b.column(b.schema.get_field_index("spans"))
+        ids = b.column(b.schema.get_field_index("doc_id")).cast(pa.int64())
+        owner = np.repeat(np.arange(b.num_rows), np.diff(spans.offsets.to_numpy()))[: len(spans.flatten())]
+        flat = spans.flatten()
+        begin, end = (flat.field(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1))
+        for lo, hi, d, o in chunks(data, offs):
+            change = np.zeros(len(d) + 1, np.int32)
+            mine = np.flatnonzero((owner >= lo) & (owner < hi))
+            base = o[owner[mine] - lo]
+            np.add.at(change, base + begin[mine], 1)
+            np.add.at(change, base + end[mine], -1)
+            gone = np.cumsum(change[:-1]) > 0
+            edge = gone.copy()
+            edge[1:] &= ~gone[:-1]
+            cut = o[:-1][o[:-1] < len(d)]
+            edge[cut] = gone[cut]
+            sums = [np.concatenate(([0], np.cumsum(x))) for x in (gone, edge)]
+            removed, runs = (x[o[1:]] - x[o[:-1]] for x in sums)
+            digest = [hashlib.sha256((d[x:y][~gone[x:y]] if r else d[x:y]).tobytes()).hexdigest() for x, y, r in zip(o[:-1].tolist(), o[1:].tolist(), removed.tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays(
+                [ids.slice(lo, hi - lo), pa.array(np.diff(o)), pa.array(removed.astype(np.int64)), pa.array(runs.astype(np.int64)), pa.array(digest, pa.string())],
+                names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"],
+            )
+
+
+def _source(docs: DataFrame) -> DataFrame:
+    """``doc_id, doc, th, text``: order keys beside the id; the tie key is 0 unless ids repeat with different texts or are null."""
+    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    h = F.xxhash64("text")
+    per = src.select("doc_id", h.alias("h")).groupBy("doc_id").agg(F.min("h").alias("lo"), F.max("h").alias("hi"), F.count("*").alias("n"))
+    odd = per.where("lo <> hi or doc_id is null").limit(1).count() > 0
+    return src.select("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc"), (h if odd else F.lit(0).cast("long")).alias("th"), "text")
+
+
+def repeated_spans(docs: DataFrame, most: int = BIN) -> DataFrame:
+    """``doc, th, s, e``: spans of bytes covered by a string that also starts earlier; see :func:`remove_repeats` for the order.
+
+    Only hashes of the pieces are exchanged, and of equal pieces in a group of texts
+    only the earliest.  Later copies of a piece go whole; where an anchor has several
+    different pieces, the bytes of the earliest of each are fetched and its bin is
+    scanned.  Equality of whole pieces rests on 85 bits of two hashes and on their length.
     """
-    spark = docs.sparkSession
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    pieces, pieces_path = stage(docs.where("octet_length(text) >= 100").mapInArrow(_index, _INDEX), "pieces")
-    first, first_path = stage(pieces.groupBy("a", "c").agg(F.min(F.struct("doc_id", "s", "e")).alias("f"), F.count("*").alias("n")), "first")
-    release(spark)
-    copies, _ = stage(pieces.join(first.where("n > 1").select("a", "c", "f"), ["a", "c"]).where("doc_id <> f.doc_id or s <> f.s").select("doc_id", F.col("s").alias("b"), "e"), "copies")
-    drop(spark, pieces_path)
-    release(spark)
-    several = first.groupBy("a").agg(F.count("*").alias("kinds")).where("kinds > 1")
-    wanted = first.select("a", "f").join(several, "a").select("f.doc_id", F.struct("f.s", "f.e", "a", (F.col("kinds") > hot).alias("hot")).alias("w"))
-    per_doc = wanted.groupBy("doc_id").agg(F.collect_list("w").alias("w"))
-    held, _ = stage(docs.join(per_doc, "doc_id").mapInArrow(_bytes_of, "doc_id long, s long, a long, hot boolean, piece binary"), "bins")
-    drop(spark, first_path)
-    release(spark)
-    cold = held.where("not hot").repartition("a").sortWithinPartitions("a").mapInArrow(_bins, "doc_id long, b long, e long")
-    strings = held.where("hot").mapInArrow(_strings, "x long, y long, doc_id long, b long")
-    least = strings.groupBy("x", "y").agg(F.min(F.struct("doc_id", "b")).alias("f"), F.count("*").alias("n")).where("n > 1")
-    warm = strings.join(least, ["x", "y"]).where("doc_id <> f.doc_id or b <> f.b").select("doc_id", "b", (F.col("b") + LENGTH).alias("e"))
-    return copies.unionByName(cold).unionByName(warm)
-
-
-def remove_repeats(docs: DataFrame) -> DataFrame:
+    return _repeated(_source(docs), docs.sparkSession, most)
+
+
+def _repeated(src: DataFrame, spark: SparkSession, most: int) -> DataFrame:
+    partitions = parts(spark)
+    place = ["doc", "th", "s"]
+    rows = src.where(F.octet_length("text") >= LENGTH).select("doc", "th", "text").mapInArrow(_dealt(partitions), _ROW)
+    found, _ = stage(rows.repartitionById(partitions, F.col("p")).mapInArrow(_met(most), _FOUND), "found")
+    spans = found.where("a is null").select(*place, "e")
+    wanted = found.where("a is not null").groupBy("doc", "th").agg(F.collect_list(F.struct("s", "e", "a", "k", "hot")).alias("w"))
+    held, held_path = stage(src.join(wanted, ["doc", "th"]).select("doc", "th", "text", "w").mapInArrow(_bytes_of, _HELD), "pieces")
+    cold, hot = held.where("c = 0"), held.where("c = 1")
+    while not hot.isEmpty():
+        split, path = stage(hot.mapInArrow(_split, _HELD), "pieces")
+        first = split.groupBy("a", "c").agg(F.min(F.struct(*place)).alias("f"))
+        several = first.groupBy("a").agg(F.count("*").alias("kinds")).where("kinds > 1")
+        first, first_path = stage(first.join(several, "a", "left"), "first")
+        met = split.join(first, ["a", "c"])
+        same = F.struct(*place) == F.col("f")
+        gone, _ = stage(met.where(~same).select(*place, (F.col("s") + F.length("piece")).alias("e")), "spans")
+        left, left_path = stage(met.where(same & F.col("kinds").isNotNull()).select(*split.columns, "kinds"), "pieces")
+        spans = spans.unionByName(gone)
+        large = (F.col("kinds") > most) & (F.col("lo") < F.col("hi"))
+        cold, hot = cold.unionByName(left.where(~large).select(*split.columns)), left.where(large).select(*split.columns)
+        for p in (path, first_path):
+            drop(spark, p)
+    scanned = cold.select("a", *place, "piece").repartition(partitions, "a").sortWithinPartitions("a").mapInArrow(_bins, _FOUND)
+    return spans.unionByName(scanned.select(*place, "e"))
+
+
+def remove_repeats(docs: DataFrame, most: int = BIN) -> DataFrame:
     """Per document what is left after removing each byte of a string of 100 bytes that starts earlier.
 
-    A null text is empty; texts under 100 bytes keep everything; rows that share a
-    ``doc_id`` are one place in corpus order; an empty table gives no rows; columns
-    but ``doc_id`` and ``text`` are not read.
+    A null text is empty; texts under 100 bytes keep everything; an empty table gives
+    no rows; columns but ``doc_id`` and ``text`` are not read.  Equal rows are one place
+    in corpus order and keep what the first of them keeps.  Rows of one id with different
+    texts are different documents, ordered by a hash of the text; rows without an id
+    come before all others in the same order.
     """
-    spans = repeated_spans(docs).groupBy("doc_id").agg(F.collect_list(F.struct("b", "e")).alias("spans"))
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return base.join(spans, "doc_id", "left").mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    src = _source(docs)
+    spans = _repeated(src, docs.sparkSession, most).groupBy("doc", "th").agg(F.collect_list(F.struct("s", "e")).alias("spans"))
+    empty = F.expr("cast(array() as array<struct<s: bigint, e: bigint>>)")
+    joined = src.join(spans, ["doc", "th"], "left").select("doc_id", "text", F.coalesce("spans", empty).alias("spans"))
+    return joined.mapInArrow(_digest, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-__all__ = ["table", "shared_dir", "stage", "drop", "release", "parts"]
+__all__ = ["table", "shared_dir", "stage", "drop", "parts"]
+
+
+#: Spark's own switch that removes a query's shuffle files at its end.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -39,12 +42,18 @@ def _fs(spark: SparkSession, path: str):
 def stage(df: DataFrame, label: str) -> tuple[DataFrame, str]:
     """Write ``df`` as Parquet to the shared folder and read it back.
 
-    This cuts the lineage with a table that survives the loss of any executor.
+    This cuts the lineage with a table that survives the loss of any executor, so
+    the shuffle files behind it are removed once it is written.
     Returns the reread frame and its path, so that :func:`drop` can free it.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/staged/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(_CLEANUP)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_CLEANUP, before)
     jpath, fs = _fs(spark, path)
     fs.deleteOnExit(jpath)
     return spark.read.schema(df.schema).parquet(path), path
@@ -56,12 +65,6 @@ def drop(spark: SparkSession, path: str) -> None:
     fs.delete(jpath, True)
 
 
-def release(spark: SparkSession) -> None:
-    """Let the context cleaner remove shuffle files no frame refers to any more."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def parts(spark: SparkSession) -> int:
     """The session's number of shuffle partitions."""
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))

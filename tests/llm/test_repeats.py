@@ -2,9 +2,9 @@ import hashlib
 import random
 
 import numpy as np
+import pytest
 
 from bucketjoin.llm.repeats import remove_repeats, repeat_groups, repeated_spans
-from pyspark.sql import functions as F
 
 
 def brute(rows, least=100):
@@ -48,10 +48,34 @@ def test_equals_brute_force(spark):
     assert got == want
 
 
-def test_hot_bins_give_the_same_spans(spark):
+@pytest.mark.parametrize("most", [1, 3])
+def test_split_bins_give_the_same_spans(spark, most):
+    """Bins split by more bytes around the anchor, down to single strings."""
     df = spark.createDataFrame(fixture(), "doc_id long, text string")
-    cover = lambda d: {(r.doc_id, x) for r in d.collect() for x in range(r.b, r.e)}
-    assert cover(repeated_spans(df, hot=0)) == cover(repeated_spans(df))
+    cover = lambda d: {(r.doc, x) for r in d.collect() for x in range(r.s, r.e)}
+    assert cover(repeated_spans(df, most=most)) == cover(repeated_spans(df))
+
+
+def test_one_line_in_every_document(spark):
+    """A line of less than a string's length with other words around it: one anchor, many pieces."""
+    rng = random.Random(3)
+    line = "licensed to whom it may concern under the usual terms of this place."
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    rows = [(i, " ".join(word() for _ in range(6)) + " " + line + " " + " ".join(rng.choice(["same end of it", word() + word()]) for _ in range(6))) for i in range(300)]
+    rows += [(1000 + i, rows[i][1][20:]) for i in range(0, 300, 7)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {r.doc_id: tuple(r)[1:] for r in remove_repeats(df, most=5).collect()}
+    assert got == brute(rows)
+
+
+def test_repeated_ids_null_ids_and_repeated_rows(spark):
+    a, b = "the quick brown fox jumps over a lazy dog and runs away from it all the day, " * 2, "q" * 130
+    df = spark.createDataFrame([(1, a), (1, b), (1, b), (None, a), (None, b + "r"), (2, a + b)], "doc_id long, text string")
+    got = sorted((r.doc_id if r.doc_id is not None else -1, r.n_bytes, r.n_removed) for r in remove_repeats(df).collect())
+    # rows without an id come first and keep their texts, but for what either repeats in itself
+    own = lambda t: brute([(0, t)])[0][1]
+    assert got[:2] == sorted([(-1, len(a), own(a)), (-1, len(b) + 1, own(b + "r"))])
+    assert got[2:] == sorted([(1, len(a), len(a)), (1, len(b), len(b)), (1, len(b), len(b)), (2, len(a + b), len(a + b))])
 
 
 def test_empty_table_and_extra_columns(spark):
