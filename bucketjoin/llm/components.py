@@ -10,21 +10,19 @@ from .shared import drop, stage
 __all__ = ["connected_components"]
 
 
-def connected_components(links: DataFrame, most_rounds: int = 40) -> tuple[DataFrame, str | None]:
+def connected_components(links: DataFrame) -> tuple[DataFrame, str | None]:
     """``id, component`` (smallest id reachable) of every id that has a link; ``links`` has ``a, b``.
 
     Alternates the large-star and small-star steps: a node hooks its larger
     neighbours, then its smaller ones, to its smallest neighbour.  A round
     aggregates by node (minimum, which combines before the shuffle) and joins the
-    minimum back, so no node's neighbours meet in one row.  Rounds end when the edge
-    table no longer changes.  Returns the frame and the path of its staged table.
+    minimum back, so no node's neighbours meet in one row.  Rounds end only when
+    the edge table no longer changes.  Returns the frame and the path of its staged table.
     """
     spark = links.sparkSession
     edges, path = stage(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "links")
     seen = _mark(edges)
-    for _ in range(most_rounds):
-        if seen[0] == 0:
-            break
+    while seen[0]:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()

@@ -134,13 +134,13 @@ def _suffix_array(data, begin, end, least):
     starts, stop, first = starts[keep], stop[keep], (starts == np.repeat(begin, count))[keep]
     if not len(starts):
         return starts, stop, np.zeros((0, 0), np.uint16), starts, starts
-    at = starts.astype(np.int32)[:, None] + np.arange(size, dtype=np.int32)
-    inside = at < stop.astype(np.int32)[:, None]
-    rows = np.where(inside, data[np.minimum(at, len(data) - 1)].astype(np.uint16) + 1, 0).astype(">u2")
+    rows = np.lib.stride_tricks.sliding_window_view(np.append(data, np.zeros(size, np.uint8)), size)[starts].astype(">u2")
+    rows += 1
+    rows[np.arange(size) >= (stop - starts)[:, None]] = 0
     order = np.argsort(rows.view(f"S{2 * size}").ravel(), kind="stable")
     starts, stop, rows, first = starts[order], stop[order], rows[order].astype(np.uint16), first[order]
     ends = rows == 0  # the end of a text equals nothing, not even another end
-    rows = np.where(ends, (300 + np.arange(len(rows)) % 60000).astype(np.uint16)[:, None], rows)
+    np.copyto(rows, (300 + np.arange(len(rows)) % 60000).astype(np.uint16)[:, None], where=ends)
     left = np.where(first, -1 - np.arange(len(starts)), data[np.maximum(starts - 1, 0)].astype(np.int64))
     return starts, stop, rows, left, order
 
@@ -180,11 +180,11 @@ def later_spans(data: np.ndarray, begin: np.ndarray, end: np.ndarray, place: np.
 
 
 #: Different pieces of a bin that one task holds; a larger bin is split first.
-BIN = 1000
+BIN = 500
 #: An anchor with so many different pieces in one group of texts is not sent to a single partition.
 LOCAL_HOT = 32
 #: Bytes of text whose pieces are exchanged together.
-GROUP = 8 << 20
+GROUP = 4 << 20
 _MASK40, _MASK48 = _U((1 << 40) - 1), _U((1 << 48) - 1)
 _ROW = "p int, kind byte, a binary, b binary, c binary, d binary, e binary, f binary, g binary, h binary, i binary"
 _SENT, _PASSED = 0, 1
@@ -420,7 +420,7 @@ def _pieces_of(table: pa.Table):
     return data, offs - offs[0], *(table.column(c).to_numpy() for c in ("a", "doc", "th", "s"))
 
 
-def _bins(batches: Iterator[pa.RecordBatch], rows: int = 2048) -> Iterator[pa.RecordBatch]:
+def _bins(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
     """Later occurrences in bins that arrive sorted by anchor; a bin is held whole, it is bounded."""
     rest = None
     for b in batches:

@@ -41,6 +41,8 @@ NARROW = 6
 GROUP = 8 << 20
 #: A subset that so many sets of one group hold is not sent on to be counted; it counts as most frequent.
 LOCAL_HOT = 64
+#: Rounds in which a group is linked to one of its members, before the pairs left across components.
+STARS = 2
 _HOT = 255
 _LOW40 = _U((1 << 40) - 1)
 _ROW = "p int, chunk long, kind byte, a binary, b binary, c binary, d binary, e binary, f binary"
@@ -313,7 +315,7 @@ def allocate_narrow(place: np.ndarray, tag: np.ndarray, level: np.ndarray, segme
 
 
 def _allocate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Per group: rows of its sets (``n`` given), and the entries chosen of them (``key`` given)."""
+    """Per group: a row for each of its sets, and one with the packed entries of each place that can have a partner."""
     heads: dict[int, list[np.ndarray]] = {}
     got: dict[int, dict[int, list]] = {_COUNTED: {}, _COUNTED_NARROW: {}}
     for b in batches:
@@ -326,7 +328,7 @@ def _allocate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 types = (np.uint64, np.uint16, np.uint8, np.uint8)[: 3 + (k == _COUNTED_NARROW)]
                 rows.setdefault(int(chunk[i]), []).append([unpacked(b.column(3 + j).slice(i, 1), t)[0] for j, t in enumerate(types)])
     for chunk, (doc, size, sid, null, which, info) in heads.items():
-        out = [(doc, null > 0, size, sid, np.zeros(len(doc), np.uint64), np.zeros(len(doc), bool), np.zeros(len(doc), bool))]
+        yield _set_rows(doc, null > 0, size, sid)
         for k, rows in got.items():
             if chunk not in rows:
                 continue
@@ -338,13 +340,16 @@ def _allocate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             else:
                 need = (info & 0x7FFFFFFF).astype(np.int64)
                 pick, chosen = allocate_narrow(place, tag[0], level, need >> 8, need & 255)
-            d = which[place[pick]]
-            out.append((doc[d], np.zeros(len(d), bool), np.zeros(len(d), np.int64), sid[d], key[pick], np.ones(len(d), bool), chosen))
-        doc, gone, n, s, key, is_key, chosen = (np.concatenate(c) for c in zip(*out, strict=True))
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(doc, mask=gone), pa.array(n, mask=is_key), pa.array(s.view(np.int64)), pa.array(key.view(np.int64), mask=~is_key), pa.array(chosen)],
-            names=["doc_id", "n", "sid", "key", "chosen"],
-        )
+            if len(pick):
+                p, packs = deal(place[pick], [key[pick], chosen.astype(np.uint8)])
+                yield _set_rows(doc[which[p]], None, None, sid[which[p]], packs)
+
+
+def _set_rows(doc, gone, size, sid, packs=None) -> pa.RecordBatch:
+    """Rows of sets (with their size), or of places with their packed entries."""
+    none = [pa.nulls(len(doc), pa.binary())] * 2
+    n = pa.nulls(len(doc), pa.int64()) if size is None else pa.array(size)
+    return pa.RecordBatch.from_arrays([pa.array(doc, mask=gone), n, pa.array(sid.view(np.int64)), *(packs or none)], names=["doc_id", "n", "sid", "keys", "chosen"])
 
 
 def set_bits(s: np.ndarray, size: np.ndarray) -> list[bytes]:
@@ -422,35 +427,122 @@ def _verified(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return p.mapInArrow(exact, "a long, b long")
 
 
-def _stars(members: DataFrame, seed: int) -> DataFrame:
-    """Pairs of one member of each group, picked by hash, with the members of other components."""
-    pick = F.min(F.struct(F.xxhash64("sid", F.lit(seed)).alias("x"), F.col("sid").alias("s"), F.col("c").alias("k")))
-    centre = members.groupBy("key").agg(pick.alias("m")).select("key", "m.s", "m.k")
-    met = members.join(centre, "key").where("c <> k")
-    return met.select(F.least("sid", "s").alias("a"), F.greatest("sid", "s").alias("b")).distinct()
+def _packed_entries(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Key, set, component and choice of all entries of packed places."""
+    key, n = unpacked(b.column(b.schema.get_field_index("keys")), np.uint64)
+    chosen, _ = unpacked(b.column(b.schema.get_field_index("chosen")), np.uint8)
+    sid, c = (np.repeat(b.column(b.schema.get_field_index(x)).to_numpy(zero_copy_only=False), n) for x in ("sid", "c"))
+    return key, sid, c, chosen
 
 
-def _across(members: DataFrame) -> DataFrame:
-    """Pairs of a group's members that are not in one component and of which one chose the subset."""
-    left = members.where("chosen").select("key", F.col("sid").alias("s"), F.col("c").alias("k"))
-    met = left.join(members, "key").where("c <> k")
-    return met.select(F.least("sid", "s").alias("a"), F.greatest("sid", "s").alias("b")).distinct()
+_DEALT = "p int, key binary, sid binary, c binary, chosen binary"
 
 
-def _open(members: DataFrame, comp: DataFrame | None) -> DataFrame:
-    """Members with their component, of groups that hold more than one component."""
-    m = members.withColumn("c", F.col("sid")) if comp is None else (
-        members.join(comp.select(F.col("id").alias("sid"), "component"), "sid", "left").select("key", "sid", "chosen", F.coalesce("component", "sid").alias("c"))
-    )
-    several = m.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.max("chosen").alias("any")).where("lo <> hi and any")
-    return m.join(several.select("key"), "key", "left_semi")
+def _dealt(key, sid, c, chosen, partitions: int) -> pa.RecordBatch:
+    p, packs = deal(target(mix(key), partitions), [key, sid, c, chosen])
+    return pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), *packs], names=["p", "key", "sid", "c", "chosen"])
+
+
+def _received(batches: Iterator[pa.RecordBatch]):
+    """All entries of a partition, sorted by key and component, each once; None if there are none."""
+    got = []
+    for b in batches:
+        got.append([unpacked(b.column(1 + i), t)[0] for i, t in enumerate((np.uint64, np.int64, np.int64, np.uint8))])
+    if not got:
+        return None
+    key, sid, c, chosen = (np.concatenate(x) for x in zip(*got, strict=True))
+    order = np.lexsort((1 - chosen, sid, c, key))
+    key, sid, c, chosen = key[order], sid[order], c[order], chosen[order]
+    first = np.ones(len(key), bool)
+    first[1:] = (key[1:] != key[:-1]) | (sid[1:] != sid[:-1])
+    return key[first], sid[first], c[first], chosen[first]
 
 
-def _mass(members: DataFrame) -> tuple[int, int]:
-    """Members of open groups, and the pairs across their components that are left."""
-    per = members.groupBy("key", "c").agg(F.count("*").alias("x")).groupBy("key").agg(F.sum("x").alias("n"), F.sum(F.col("x") * F.col("x")).alias("q"))
-    r = per.agg(F.sum("n").alias("n"), F.sum(F.col("n").cast("double") * F.col("n") - F.col("q")).alias("pairs")).first()
-    return int(r.n or 0), int((r.pairs or 0) / 2)
+def _to_centres(key, sid, c, seed: int):
+    """Each entry's centre: its key's set of smallest hash; the order and the centre of each ordered entry."""
+    order = np.lexsort((mix(sid.view(np.uint64) + _U(seed)), key))
+    head = np.ones(len(key), bool)
+    head[1:] = key[order][1:] != key[order][:-1]
+    centre = order[np.maximum.accumulate(np.where(head, np.arange(len(key)), 0))]
+    return order, centre, head
+
+
+def _pairs(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+    pairs = np.unique(np.stack((np.minimum(a, b), np.maximum(a, b))), axis=1) if len(a) else np.zeros((2, 0), np.int64)
+    return pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], names=["a", "b"])
+
+
+def _stars(members: DataFrame, seed: int, partitions: int) -> DataFrame:
+    """Pairs of one member of each key's group, picked by hash, with the members of other components.
+
+    A task links its own members of a key to one of them first and sends on only that one.
+    """
+
+    def own(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            key, sid, c, _ = _packed_entries(b)
+            order, centre, head = _to_centres(key, sid, c, seed)
+            far = c[order] != c[centre]
+            up = order[head]
+            out = _dealt(key[up], sid[up], c[up], np.ones(len(up), np.uint8), partitions)
+            yield pa.RecordBatch.from_arrays([*out.columns, *[pa.nulls(len(out), pa.int64())] * 2], names=[*out.schema.names, "a", "b"])
+            met = _pairs(sid[order[far]], sid[centre[far]])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(met.column(0).to_numpy() % partitions, pa.int32()), *[pa.nulls(len(met), pa.binary())] * 4, *met.columns], names=[*out.schema.names, "a", "b"]
+            )
+
+    def between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rest = []
+        for b in batches:
+            links = pa.array(np.asarray(b.column(1).is_null()))
+            yield b.filter(links).select(["a", "b"])
+            rest.append(b.filter(pa.array(~np.asarray(links))))
+        got = _received(rest)
+        if got is not None:
+            key, sid, c, _ = got
+            order, centre, _ = _to_centres(key, sid, c, seed)
+            far = c[order] != c[centre]
+            yield _pairs(sid[order[far]], sid[centre[far]])
+
+    sent = members.mapInArrow(own, f"{_DEALT}, a long, b long").repartitionById(partitions, F.col("p"))
+    return sent.mapInArrow(between, "a long, b long").distinct()
+
+
+def _across(members: DataFrame, partitions: int, most: int = 1 << 20) -> DataFrame:
+    """Pairs of a key's members that are not in one component and of which one chose the subset, ``most`` at a time."""
+
+    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield _dealt(*_packed_entries(b), partitions)
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = _received(batches)
+        if got is None:
+            return
+        key, sid, c, chosen = got
+        new_key, new_run = np.ones(len(key), bool), np.ones(len(key), bool)
+        new_key[1:] = key[1:] != key[:-1]
+        new_run[1:] = new_key[1:] | (c[1:] != c[:-1])
+        ends = lambda head: np.append(np.flatnonzero(head)[1:], len(key))[np.cumsum(head) - 1]
+        begin, count = ends(new_run), ends(new_key) - ends(new_run)  # partners: the rest of the group behind the own component
+        total = np.cumsum(count)
+        known = np.zeros(0, np.uint64)
+        names, code = np.unique(sid, return_inverse=True)
+        lo = 0
+        while lo < len(key):
+            hi = max(lo + 1, int(np.searchsorted(total, (total[lo - 1] if lo else 0) + most, side="right")))
+            n = count[lo:hi]
+            x = np.repeat(np.arange(lo, hi), n)
+            y = np.repeat(begin[lo:hi] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            use = (chosen[x] | chosen[y]) > 0
+            x, y = code[x[use]], code[y[use]]
+            pair = np.unique(np.minimum(x, y).astype(np.uint64) << _U(32) | np.maximum(x, y).astype(np.uint64))
+            pair = pair[~np.isin(pair, known)] if len(known) else pair
+            known = np.union1d(known, pair) if len(known) < 4 * most else known
+            yield _pairs(names[(pair >> _U(32)).astype(np.int64)], names[(pair & _U(0xFFFFFFFF)).astype(np.int64)])
+            lo = hi
+
+    return members.mapInArrow(send, _DEALT).repartitionById(partitions, F.col("p")).mapInArrow(meet, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -465,9 +557,8 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
     0.75 and more are supported.
 
     A group of classes that meet in a chosen subset is not expanded into its pairs:
-    one member, another in each round, is compared with those of other components,
-    until few pairs across components are left or a round finds no link; only the pairs
-    that are then still across components are compared one by one.
+    one member, another in each of ``STARS`` rounds, is compared with those of other
+    components; only the pairs that are then still across components are compared one by one.
     """
     if not 75 <= percent <= 100:
         raise ValueError("percent has to be from 75 to 100")
@@ -482,33 +573,26 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
         return out
 
     rows = src.mapInArrow(_entries(partitions), _ROW).repartitionById(partitions, F.col("p")).mapInArrow(_count(partitions), _ROW)
-    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(_allocate, "doc_id long, n long, sid long, key long, chosen boolean")
+    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(_allocate, "doc_id long, n long, sid long, keys binary, chosen binary")
     found = kept(rows, "found")
-    sets = found.where("key is null").select("doc_id", "n", "sid")
-    members = found.where("key is not null").groupBy("key", "sid").agg(F.max("chosen").alias("chosen"))
-    members = kept(_open(members, None).select("key", "sid", "chosen"), "members")
+    sets = found.where("keys is null").select("doc_id", "n", "sid")
+    members = found.where("keys is not null").select("sid", "keys", "chosen")
     chosen = sets.where("n > 0 and doc_id is not null").join(members.select("sid").distinct(), "sid", "left_semi")
     chosen = chosen.groupBy("sid").agg(F.min("doc_id").alias("doc_id"))
     reps = src.join(chosen, "doc_id").select("sid", "doc_id", "text").mapInArrow(_described, "sid long, doc_id long, text string, n long, bits binary")
     reps = kept(reps.dropDuplicates(["sid"]), "classes")
 
     comp: DataFrame | None = None
-    opened, found_links, round_ = kept(_open(members, None), "open"), 1, 0
-    while True:
-        n, pairs = _mass(opened)
-        if not pairs:
-            break
-        last = pairs <= 4 * n or not found_links
-        new = kept(_verified(_across(opened) if last else _stars(opened, round_), reps, percent), "links")
-        found_links = new.count()
-        if found_links:
-            old = new if comp is None else new.unionByName(comp.where("id <> component").select(F.col("component").alias("a"), F.col("id").alias("b")))
-            comp, path = connected_components(old)
+    for seed in (*range(STARS), None):
+        named = members.withColumn("c", F.col("sid")) if comp is None else (
+            members.join(comp.select(F.col("id").alias("sid"), "component"), "sid", "left").select("sid", "keys", "chosen", F.coalesce("component", "sid").alias("c"))
+        )
+        met = _across(named, partitions) if seed is None else _stars(named, seed, partitions)
+        new = kept(_verified(met, reps, percent), "links")
+        if not new.isEmpty():
+            known = new if comp is None else new.unionByName(comp.where("id <> component").select(F.col("component").alias("a"), F.col("id").alias("b")))
+            comp, path = connected_components(known)
             made.append(path)
-        if last:
-            break
-        round_ += 1
-        opened = kept(_open(members, comp), "open")
 
     known = sets.where("n > 0 and doc_id is not null")
     classes = known.groupBy("sid").agg(F.min("doc_id").alias("least"))
