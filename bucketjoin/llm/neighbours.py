@@ -4,7 +4,8 @@ Every vector is projected on random lines; a block of vectors keeps each line's
 values as a sorted array.  A query opens a window around its own value on each line
 and widens all windows by a factor per round (virtual rehashing), counting how often
 each vector falls into a window.  Vectors whose count reaches the threshold are
-verified by their exact inner product.
+verified by their exact inner product.  Counting is linear in a block's rows, as an
+exact scan is, at a fraction of its work; only the verified vectors are independent of it.
 """
 
 from __future__ import annotations
@@ -18,68 +19,108 @@ __all__ = ["CollisionIndex", "usable", "search", "exact_search"]
 
 
 class CollisionIndex:
-    """Sorted single-line projections of a block of vectors.
+    """Sorted single-line projections of a block of vectors, counted for many queries at once.
 
     Largest inner product becomes smallest distance by one more component,
-    ``sqrt(longest**2 - |x|**2)``, which is 0 for queries.
+    ``sqrt(longest**2 - |x|**2)``, which is 0 for queries.  Lines come in orthonormal
+    bases.  A line's sorted array is cut into cells of equal size, and the set of vectors
+    before each cell is kept as a bitmap, so that a window is the difference of two
+    bitmaps and the collisions of all vectors on all lines are summed 64 at a time.
     """
 
-    def __init__(self, vectors: np.ndarray, longest: float, lines: int = 160, threshold: float = 0.5, verify: float = 0.2, start: float = 0.6, widen: float = 1.1, seed: int = 17):
-        self.x = vectors
+    def __init__(self, vectors: np.ndarray, longest: float, lines: int = 195, cells: int = 64, threshold: float = 0.5, verify: int | None = 500, start: float = 0.6, widen: float = 1.08, seed: int = 17):
+        self.x, self.lines, self.verify, self.start, self.widen = vectors, lines, verify, start, widen
         n, d = vectors.shape
+        self.need = max(1, int(np.ceil(threshold * lines)))
+        if verify is None or n <= verify:
+            return  # every vector is verified
         scale = longest or 1.0
         rest = np.sqrt(np.maximum(scale**2 - (vectors**2).sum(1), 0.0))
-        self.a = np.random.default_rng(seed).normal(size=(d + 1, lines))
+        rng = np.random.default_rng(seed)
+        bases = [np.linalg.qr(rng.normal(size=(d + 1, d + 1)))[0] for _ in range(-(-lines // (d + 1)))]
+        self.a = np.concatenate(bases, axis=1)[:, :lines] * np.sqrt(d + 1)
         p = (vectors @ self.a[:-1] + rest[:, None] * self.a[-1]) / scale
-        order = np.argsort(p, axis=0, kind="stable")
-        self.order = np.ascontiguousarray(order.T).ravel()
-        #: All lines' sorted arrays in one: line ``j`` is shifted by ``j * gap``.
-        self.gap = 4.0 * float(np.abs(p).max()) + 64.0 if n else 64.0
-        self.shift = np.arange(lines) * self.gap
-        self.sorted = (np.ascontiguousarray(np.take_along_axis(p, order, 0).T) + self.shift[:, None]).ravel()
-        self.lines, self.first = lines, np.arange(lines) * n
-        self.need = max(1, int(np.ceil(threshold * lines)))
-        self.verify, self.start, self.widen = verify, start, widen
-
-    def candidates(self, q: np.ndarray, k: int) -> np.ndarray:
-        """Vectors that reach the collision threshold first, at least ``k`` and a share of the block."""
+        edge = np.arange(0, n, -(-n // cells))
+        #: Smallest value of each cell, line by line.
+        self.low = np.ascontiguousarray(np.sort(p, axis=0)[edge].T)
+        before = np.zeros((lines, len(edge) + 1, -(-n // 64) * 8), np.uint8)
+        for j in range(lines):
+            cell = np.searchsorted(self.low[j], p[:, j], side="right")
+            before[j, :, : -(-n // 8)] = np.packbits(cell[None, :] <= np.arange(len(edge) + 1)[:, None], axis=1, bitorder="little")
+        self.before = before.view(np.uint64)
+
+    def _window(self, j: int, centre: np.ndarray, radius: float) -> np.ndarray:
+        """Bitmaps of the vectors in the cells that touch the windows on line ``j``."""
+        first = np.maximum(np.searchsorted(self.low[j], centre[:, j] - radius, side="right") - 1, 0)
+        last = np.searchsorted(self.low[j], centre[:, j] + radius, side="right")
+        return self.before[j, last] ^ self.before[j, np.minimum(first, last)]
+
+    def _colliding(self, centre: np.ndarray, radius: float) -> np.ndarray:
+        """Bitmap for each query of the vectors whose collisions reach the threshold; counts are kept as binary digits."""
+        digit = [np.zeros((len(centre), self.before.shape[2]), np.uint64) for _ in range(self.lines.bit_length())]
+
+        def add(v: np.ndarray, k: int) -> None:
+            for i in range(k, len(digit)):
+                carry = digit[i] & v
+                digit[i] ^= v
+                v = carry
+
+        def three(a: np.ndarray, b: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            u = a ^ b
+            return u ^ c, (a & b) | (u & c)
+
+        whole = self.lines - self.lines % 4
+        for j in range(0, whole, 4):
+            w = [self._window(i, centre, radius) for i in range(j, j + 4)]
+            digit[0], x = three(digit[0], w[0], w[1])
+            digit[0], y = three(digit[0], w[2], w[3])
+            if len(digit) > 1:
+                digit[1], z = three(digit[1], x, y)
+                add(z, 2)
+        for j in range(whole, self.lines):
+            add(self._window(j, centre, radius), 0)
+        above, equal = np.zeros_like(digit[0]), ~np.zeros_like(digit[0])
+        for k in reversed(range(len(digit))):
+            if self.need >> k & 1:
+                equal &= digit[k]
+            else:
+                above |= equal & digit[k]
+                equal &= ~digit[k]
+        return above | equal
+
+    def candidates(self, q: np.ndarray) -> list[np.ndarray]:
+        """For each query the vectors that reach the collision threshold, at the first radius where ``verify`` do."""
         n = len(self.x)
-        enough = k + int(self.verify * n)
-        if n <= enough:
-            return np.arange(n)
-        centre = (q / np.sqrt((q**2).sum())) @ self.a[:-1] + self.shift
-        count = np.zeros(n, np.int64)
-        lo = hi = np.searchsorted(self.sorted, centre)
-        radius, order = self.start, self.order
-        while True:
-            reach = min(radius, self.gap / 2)
-            a = np.maximum(np.searchsorted(self.sorted, centre - reach), self.first)
-            b = np.minimum(np.searchsorted(self.sorted, centre + reach), self.first + n)
-            new = [order[s:e] for s, e in zip(a.tolist(), lo.tolist(), strict=True)] + [order[s:e] for s, e in zip(hi.tolist(), b.tolist(), strict=True)]
-            count += np.bincount(np.concatenate(new), minlength=n)
-            lo, hi = a, b
-            hit = np.flatnonzero(count >= self.need)
-            if len(hit) >= enough:
-                return hit
-            radius *= self.widen
-
-    def nearest(self, q: np.ndarray, ids: np.ndarray, own: int, k: int) -> tuple[np.ndarray, np.ndarray]:
-        """Positions and scores of the best ``k`` candidates other than ``own``; ties to the smaller id."""
-        c = self.candidates(q, k + 1)
-        c = c[ids[c] != own]
-        score = (self.x[c] * q).sum(1)
-        best = np.lexsort((ids[c], -score))[:k]
-        return c[best], score[best]
+        if self.verify is None or n <= self.verify:
+            return [np.arange(n)] * len(q)
+        centre = (q / np.sqrt((q**2).sum(1))[:, None]) @ self.a[:-1]
+        out: list[np.ndarray] = [np.zeros(0, np.int64)] * len(q)
+        open_, radius = np.arange(len(q)), self.start
+        while len(open_):
+            hit = self._colliding(centre[open_], radius)
+            enough = np.bitwise_count(hit).sum(1) >= self.verify
+            for i in np.flatnonzero(enough).tolist():
+                out[open_[i]] = np.flatnonzero(np.unpackbits(hit[i].view(np.uint8), bitorder="little")[:n])
+            open_, radius = open_[~enough], radius * self.widen
+        return out
+
+    def nearest(self, q: np.ndarray, own: np.ndarray, ids: np.ndarray, k: int, queries: int = 64):
+        """Per query the positions and scores of the best ``k`` candidates other than its own id; ties to the smaller id."""
+        for lo in range(0, len(q), queries):
+            part = q[lo : lo + queries]
+            for i, c in enumerate(self.candidates(part)):
+                c = c[ids[c] != own[lo + i]]
+                score = (self.x[c] * part[i]).sum(1)
+                best = np.lexsort((ids[c], -score))[:k]
+                yield c[best], score[best]
 
 
 def usable(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-    """``id, v`` of vectors that take part: not null, not zero, all components finite, of the most frequent length."""
+    """``id, v, d`` of vectors that take part: not null, not zero, all components finite; ``d`` is their length."""
     v = F.transform(F.col(vec_col), lambda x: x.cast("double"))
     src = df.select(F.col(id_col).cast("long").alias("id"), v.alias("v")).where(F.col("v").isNotNull() & (F.size("v") > 0) & F.col("id").isNotNull())
     fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf")))) & F.exists("v", lambda x: x != 0)
-    src = src.where(F.coalesce(fine, F.lit(False)))
-    size = src.groupBy(F.size("v").alias("d")).count().orderBy(F.desc("count"), "d").first()
-    return src.where(F.size("v") == (size.d if size else 0))
+    return src.where(F.coalesce(fine, F.lit(False))).withColumn("d", F.size("v"))
 
 
 _OUT = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
@@ -91,15 +132,17 @@ def _matrix(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     return t.column("id").to_numpy(), col.flatten().to_numpy(zero_copy_only=False).reshape(len(t), -1)
 
 
-def search(base: DataFrame, queries: DataFrame, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", block_rows: int = 8192, query_rows: int = 4096, **index) -> DataFrame:
+def search(base: DataFrame, queries: DataFrame, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", block_rows: int = 16384, query_rows: int = 1024, **index) -> DataFrame:
     """``query_id, rank, vec_id, score``: the ``k`` largest inner products found for each query.
 
     Rows are hashed into blocks; every block of vectors builds its index once per
     block of queries and answers it, so a task holds one block of each, whatever the
     table's size.  The best ``k`` of all blocks are ranked per query.  A query's own
-    id is never its neighbour; ids that repeat are candidates each.  Null, zero,
-    non-finite vectors and vectors of another length than most take no part; an
-    empty table gives no rows.
+    id is never its neighbour; ids that repeat are candidates each, and a repeated query
+    is answered once for each of its rows' neighbours together.  Null, zero and
+    non-finite vectors take no part; vectors of different lengths are never compared;
+    an empty table gives no rows.  ``verify`` vectors at least are verified per query and
+    block, whatever the block's size; ``verify=None`` verifies all, which is exact.
     """
     rows, asked = usable(base, id_col, vec_col), usable(queries, id_col, vec_col)
     stats = rows.agg(F.count("*").alias("n"), F.max(F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))).alias("longest")).first()
@@ -116,16 +159,12 @@ def search(base: DataFrame, queries: DataFrame, k: int = 20, id_col: str = "vec_
             return _OUT.empty_table()
         ids, x = _matrix(a)
         q_ids, q = _matrix(b)
-        if q.shape[1] != x.shape[1]:
-            return _OUT.empty_table()
         idx = CollisionIndex(x, longest, **index)
-        out: list[tuple[np.ndarray, ...]] = []
-        for own, v in zip(q_ids.tolist(), q, strict=True):
-            at, score = idx.nearest(v, ids, own, k)
-            out.append((np.full(len(at), own), ids[at], score))
-        return pa.Table.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], schema=_OUT)
+        at, score = zip(*idx.nearest(q, q_ids, ids, k), strict=True)
+        own = np.repeat(q_ids, [len(c) for c in at])
+        return pa.Table.from_arrays([pa.array(own), pa.array(ids[np.concatenate(at)]), pa.array(np.concatenate(score))], schema=_OUT)
 
-    found = left.groupBy("b", "g").cogroup(right.groupBy("b", "g")).applyInArrow(answer, "query_id long, vec_id long, score double")
+    found = left.groupBy("d", "b", "g").cogroup(right.groupBy("d", "b", "g")).applyInArrow(answer, "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
