@@ -39,6 +39,8 @@ def deal(part: np.ndarray, columns: list[np.ndarray]) -> tuple[np.ndarray, list[
 
 def unpacked(col: pa.Array, dtype) -> tuple[np.ndarray, np.ndarray]:
     """All entries of a packed column, one row after another, and the number in each row."""
+    if not len(col):
+        return np.zeros(0, dtype), np.zeros(0, np.int64)
     offs = np.frombuffer(col.buffers()[1], np.int32, len(col) + 1, col.offset * 4).astype(np.int64)
     buf = col.buffers()[2]
     raw = np.frombuffer(buf, np.uint8)[offs[0] : offs[-1]] if buf is not None and buf.size else np.zeros(0, np.uint8)

@@ -279,14 +279,21 @@ def _count(partitions: int):
     return run
 
 
-def allocate_wide(place: np.ndarray, key: np.ndarray, level: np.ndarray, may_skip: np.ndarray) -> np.ndarray:
-    """Chosen entries: of each place all but ``may_skip`` subsets in sum, where those that do not repeat go first."""
+def allocate_wide(place: np.ndarray, key: np.ndarray, level: np.ndarray, may_skip: np.ndarray, most: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Chosen entries, and how many subsets of their place come before each in the order.
+
+    Subsets that do not repeat come first, then the rarest; a place may leave out
+    ``may_skip`` of all its subsets and chooses ``most + 1``.
+    """
     repeated = np.bincount(place, minlength=len(may_skip))
     keep = np.flatnonzero(repeated[place] > may_skip[place])
     order = keep[np.lexsort((key[keep], level[keep], place[keep]))]
     begin = np.searchsorted(place[order], np.arange(len(may_skip)))
     rank = np.arange(len(order)) - begin[place[order]]
-    return order[rank < (repeated - may_skip)[place[order]]]
+    chosen = (repeated - may_skip)[place[order]]
+    use = rank < chosen
+    before = np.maximum(most[place[order]] + 1 - chosen + rank, 0)
+    return order[use], before[use]
 
 
 def allocate_narrow(place: np.ndarray, tag: np.ndarray, level: np.ndarray, segments: np.ndarray, need: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -329,34 +336,37 @@ def _allocate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 rows.setdefault(int(chunk[i]), []).append([unpacked(b.column(3 + j).slice(i, 1), t)[0] for j, t in enumerate(types)])
     for chunk, (doc, size, sid, null, which, info) in heads.items():
         yield _set_rows(doc, null > 0, size, sid)
+        n, which = size[which], which.astype(np.int64)
+        low = np.append(False, which[1:] == which[:-1]) if len(which) else np.zeros(0, bool)  # a set's second place is the band below
+        most = _differences(n, _band(n) - low)
         for k, rows in got.items():
             if chunk not in rows:
                 continue
             key, place, level, *tag = (np.concatenate(c) for c in zip(*rows.pop(chunk), strict=True))
             place = place.astype(np.int64)
             if k == _COUNTED:
-                pick = allocate_wide(place, key, level, np.where(info >> 31, 0, info).astype(np.int64))
+                pick, before = allocate_wide(place, key, level, np.where(info >> 31, 0, info).astype(np.int64), most[: len(which)])
                 chosen = np.ones(len(pick), bool)
             else:
                 need = (info & 0x7FFFFFFF).astype(np.int64)
                 pick, chosen = allocate_narrow(place, tag[0], level, need >> 8, need & 255)
+                before = np.zeros(len(pick), np.int64)
             if len(pick):
-                p, packs = deal(place[pick], [key[pick], chosen.astype(np.uint8)])
-                yield _set_rows(doc[which[p]], None, None, sid[which[p]], packs)
+                p, packs = deal(place[pick], [key[pick], chosen.astype(np.uint8), np.minimum(before, 0xFFFF).astype(np.uint16)])
+                yield _set_rows(doc[which[p]], None, size[which[p]], sid[which[p]], packs)
 
 
 def _set_rows(doc, gone, size, sid, packs=None) -> pa.RecordBatch:
-    """Rows of sets (with their size), or of places with their packed entries."""
-    none = [pa.nulls(len(doc), pa.binary())] * 2
-    n = pa.nulls(len(doc), pa.int64()) if size is None else pa.array(size)
-    return pa.RecordBatch.from_arrays([pa.array(doc, mask=gone), n, pa.array(sid.view(np.int64)), *(packs or none)], names=["doc_id", "n", "sid", "keys", "chosen"])
+    """Rows of sets, or of places with their packed entries."""
+    none = [pa.nulls(len(doc), pa.binary())] * 3
+    return pa.RecordBatch.from_arrays([pa.array(doc, mask=gone), pa.array(size), pa.array(sid.view(np.int64)), *(packs or none)], names=["doc_id", "n", "sid", "keys", "chosen", "before"])
 
 
 def set_bits(s: np.ndarray, size: np.ndarray) -> list[bytes]:
-    """Bitmap of each set with about four bits for each shingle (a power of two of them)."""
+    """Bitmap of each set with 8 to 16 bits for each shingle (a power of two of them)."""
     out, begin = [], np.cumsum(size) - size
     for b, n in zip(begin.tolist(), size.tolist(), strict=True):
-        width = max(64, 1 << (4 * n - 1).bit_length())
+        width = max(64, 1 << (8 * n - 1).bit_length())
         m = np.zeros(width, np.uint8)
         m[(s[b : b + n] & _U(width - 1)).astype(np.int64)] = 1
         out.append(np.packbits(m, bitorder="little").tobytes())
@@ -427,35 +437,36 @@ def _verified(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return p.mapInArrow(exact, "a long, b long")
 
 
-def _packed_entries(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Key, set, component and choice of all entries of packed places."""
-    key, n = unpacked(b.column(b.schema.get_field_index("keys")), np.uint64)
-    chosen, _ = unpacked(b.column(b.schema.get_field_index("chosen")), np.uint8)
-    sid, c = (np.repeat(b.column(b.schema.get_field_index(x)).to_numpy(zero_copy_only=False), n) for x in ("sid", "c"))
-    return key, sid, c, chosen
+_ENTRY = {"key": np.uint64, "sid": np.int64, "c": np.int64, "chosen": np.uint8, "before": np.uint16, "n": np.int32}
+_DEALT = "p int, " + ", ".join(f"{name} binary" for name in _ENTRY)
 
 
-_DEALT = "p int, key binary, sid binary, c binary, chosen binary"
+def _packed_entries(b: pa.RecordBatch) -> list[np.ndarray]:
+    """Key, set, component, choice, order and set size of all entries of packed places."""
+    col = lambda name: b.column(b.schema.get_field_index(name))
+    key, count = unpacked(col("keys"), np.uint64)
+    sid, c, n = (np.repeat(col(x).to_numpy(zero_copy_only=False), count) for x in ("sid", "c", "n"))
+    return [key, sid, c, unpacked(col("chosen"), np.uint8)[0], unpacked(col("before"), np.uint16)[0], np.minimum(n, 2**31 - 1).astype(np.int32)]
 
 
-def _dealt(key, sid, c, chosen, partitions: int) -> pa.RecordBatch:
-    p, packs = deal(target(mix(key), partitions), [key, sid, c, chosen])
-    return pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), *packs], names=["p", "key", "sid", "c", "chosen"])
+def _dealt(entries: list[np.ndarray], partitions: int) -> pa.RecordBatch:
+    p, packs = deal(target(mix(entries[0]), partitions), entries)
+    return pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), *packs], names=["p", *_ENTRY])
 
 
 def _received(batches: Iterator[pa.RecordBatch]):
     """All entries of a partition, sorted by key and component, each once; None if there are none."""
-    got = []
-    for b in batches:
-        got.append([unpacked(b.column(1 + i), t)[0] for i, t in enumerate((np.uint64, np.int64, np.int64, np.uint8))])
+    got = [[unpacked(b.column(1 + i), t)[0] for i, t in enumerate(_ENTRY.values())] for b in batches]
     if not got:
         return None
-    key, sid, c, chosen = (np.concatenate(x) for x in zip(*got, strict=True))
-    order = np.lexsort((1 - chosen, sid, c, key))
-    key, sid, c, chosen = key[order], sid[order], c[order], chosen[order]
+    entries = [np.concatenate(x) for x in zip(*got, strict=True)]
+    key, sid, c, chosen, before, _ = entries
+    order = np.lexsort((before, 1 - chosen, sid, c, key))
+    entries = [x[order] for x in entries]
+    key, sid = entries[:2]
     first = np.ones(len(key), bool)
     first[1:] = (key[1:] != key[:-1]) | (sid[1:] != sid[:-1])
-    return key[first], sid[first], c[first], chosen[first]
+    return [x[first] for x in entries]
 
 
 def _to_centres(key, sid, c, seed: int):
@@ -480,15 +491,16 @@ def _stars(members: DataFrame, seed: int, partitions: int) -> DataFrame:
 
     def own(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            key, sid, c, _ = _packed_entries(b)
+            entries = _packed_entries(b)
+            key, sid, c = entries[:3]
             order, centre, head = _to_centres(key, sid, c, seed)
             far = c[order] != c[centre]
             up = order[head]
-            out = _dealt(key[up], sid[up], c[up], np.ones(len(up), np.uint8), partitions)
+            out = _dealt([x[up] for x in entries], partitions)
             yield pa.RecordBatch.from_arrays([*out.columns, *[pa.nulls(len(out), pa.int64())] * 2], names=[*out.schema.names, "a", "b"])
             met = _pairs(sid[order[far]], sid[centre[far]])
             yield pa.RecordBatch.from_arrays(
-                [pa.array(met.column(0).to_numpy() % partitions, pa.int32()), *[pa.nulls(len(met), pa.binary())] * 4, *met.columns], names=[*out.schema.names, "a", "b"]
+                [pa.array(met.column(0).to_numpy() % partitions, pa.int32()), *[pa.nulls(len(met), pa.binary())] * len(_ENTRY), *met.columns], names=[*out.schema.names, "a", "b"]
             )
 
     def between(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -499,7 +511,7 @@ def _stars(members: DataFrame, seed: int, partitions: int) -> DataFrame:
             rest.append(b.filter(pa.array(~np.asarray(links))))
         got = _received(rest)
         if got is not None:
-            key, sid, c, _ = got
+            key, sid, c = got[:3]
             order, centre, _ = _to_centres(key, sid, c, seed)
             far = c[order] != c[centre]
             yield _pairs(sid[order[far]], sid[centre[far]])
@@ -508,41 +520,152 @@ def _stars(members: DataFrame, seed: int, partitions: int) -> DataFrame:
     return sent.mapInArrow(between, "a long, b long").distinct()
 
 
-def _across(members: DataFrame, partitions: int, most: int = 1 << 20) -> DataFrame:
-    """Pairs of a key's members that are not in one component and of which one chose the subset, ``most`` at a time."""
+def _meetings(entries: list[np.ndarray], most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Positions of entries that share a key, are of different components and can be similar, ``most`` at a time.
+
+    One of the two has to have chosen the subset.  Where two sets meet in the first
+    subset they share, all subsets before it in either's order differ.  A pair with more of
+    them than it may have differing shingles has met in an earlier subset or is none.
+    """
+    key, _, c, chosen, before, size = entries
+    new_key, new_run = np.ones(len(key), bool), np.ones(len(key), bool)
+    new_key[1:] = key[1:] != key[:-1]
+    new_run[1:] = new_key[1:] | (c[1:] != c[:-1])
+    ends = lambda head: np.append(np.flatnonzero(head)[1:], len(key))[np.cumsum(head) - 1]
+    begin, count = ends(new_run), ends(new_key) - ends(new_run)  # partners: the rest of the group behind the own component
+    total = np.cumsum(count)
+    lo = 0
+    while lo < len(key):
+        hi = max(lo + 1, int(np.searchsorted(total, (total[lo - 1] if lo else 0) + most, side="right")))
+        n = count[lo:hi]
+        x = np.repeat(np.arange(lo, hi), n)
+        y = np.repeat(begin[lo:hi] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        small, large = np.minimum(size[x], size[y]).astype(np.int64), np.maximum(size[x], size[y])
+        use = ((chosen[x] | chosen[y]) > 0) & (4 * small >= 3 * large) & (7 * np.maximum(before[x], before[y]).astype(np.int64) <= small + large)
+        yield x[use], y[use]
+        lo = hi
+
+
+_WITH_BITS = f"{_DEALT}, own binary, width binary, bits binary"
+
+
+def _bits_of(sid: np.ndarray, bits: list[bytes]) -> list[pa.Array]:
+    """One packed value each: set ids, widths in bytes, bitmaps one after another."""
+    return [_one(sid), _one(np.array([len(x) for x in bits], np.uint32)), pa.array([b"".join(bits)], pa.binary())]
+
+
+def _known_bits(batches: list[pa.RecordBatch]) -> dict[int, bytes]:
+    found: dict[int, bytes] = {}
+    for b in batches:
+        col = lambda name: b.column(b.schema.get_field_index(name))  # noqa: E731, B023
+        for i in np.flatnonzero(np.asarray(col("own").is_valid())).tolist():
+            sid, width = unpacked(col("own").slice(i, 1), np.int64)[0], unpacked(col("width").slice(i, 1), np.uint32)[0]
+            raw, end = col("bits")[i].as_py(), np.cumsum(width).tolist()
+            found.update((s, raw[e - w : e]) for s, w, e in zip(sid.tolist(), width.tolist(), end, strict=True))
+    return found
+
+
+def _similar(bits: list[bytes], size: np.ndarray, x: np.ndarray, y: np.ndarray, percent: int, step: int = 1 << 16) -> np.ndarray:
+    """Whether the bitmaps of the sets ``x`` and ``y`` leave the similarity possible; see :func:`most_shared`."""
+    width = np.array([len(b) // 8 for b in bits])
+    rank = np.zeros(len(bits), np.int64)
+    tables = {}
+    for w in np.unique(width).tolist():
+        at = np.flatnonzero(width == w)
+        rank[at] = np.arange(len(at))
+        tables[w] = np.frombuffer(b"".join(bits[i] for i in at.tolist()), np.uint64).reshape(len(at), w)
+    out = np.zeros(len(x), bool)
+    pair = width[x] << 32 | width[y]
+    for code in np.unique(pair).tolist():
+        every = np.flatnonzero(pair == code)
+        wide = step * 16 // max(code >> 32, code & 0xFFFFFFFF, 1) + 1
+        for lo in range(0, len(every), wide):
+            at = every[lo : lo + wide]
+            a, b = tables[code >> 32][rank[x[at]]], tables[code & 0xFFFFFFFF][rank[y[at]]]
+            while a.shape[1] > b.shape[1]:
+                a = a[:, : a.shape[1] // 2] | a[:, a.shape[1] // 2 :]
+            while b.shape[1] > a.shape[1]:
+                b = b[:, : b.shape[1] // 2] | b[:, b.shape[1] // 2 :]
+            n_a, n_b = size[x[at]].astype(np.int64), size[y[at]].astype(np.int64)
+            count = lambda v: np.bitwise_count(v).sum(1).astype(np.int64)
+            shared = count(a & b) + np.minimum(n_a - count(a), n_b - count(b))
+            out[at] = (100 + percent) * shared >= percent * (n_a + n_b)
+    return out
+
+
+def _across(members: DataFrame, reps: DataFrame, percent: int, partitions: int) -> DataFrame:
+    """Pairs that share a subset one of them chose, are not in one component, and are not told apart by their bitmaps.
+
+    Entries without such a partner leave after a first exchange by key.  The others
+    fetch the bitmap of their set in an exchange by set and are compared in a second one
+    by key, so that a large group leaves its task with the pairs that may be similar only.
+    """
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield _dealt(*_packed_entries(b), partitions)
+            yield _dealt(_packed_entries(b), partitions)
+
+    def by_set(p: np.ndarray, packs: list[pa.Array], bits: list[pa.Array] | None) -> pa.RecordBatch:
+        n = len(p)
+        cols = [*(packs or [pa.nulls(n, pa.binary())] * len(_ENTRY)), *(bits or [pa.nulls(n, pa.binary())] * 3)]
+        return pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), *cols], names=["p", *_ENTRY, "own", "width", "bits"])
+
+    def partnered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        entries = _received(batches)
+        if entries is None:
+            return
+        used = np.zeros(len(entries[0]), bool)
+        for x, y in _meetings(entries):
+            used[x] = used[y] = True
+        entries = [e[used] for e in entries]
+        if used.any():
+            yield by_set(*deal(target(mix(entries[1].view(np.uint64)), partitions), entries), None)
+
+    def bitmaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sid, bits = b.column(0).to_numpy(), b.column(1).to_pylist()
+            p = target(mix(sid.view(np.uint64)), partitions)
+            for q in np.unique(p).tolist():
+                at = np.flatnonzero(p == q)
+                yield by_set(np.array([q]), None, _bits_of(sid[at], [bits[i] for i in at.tolist()]))
+
+    def attach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = list(batches)
+        bits = _known_bits(rows)
+        entries = _received([b.filter(b.column(b.schema.get_field_index("key")).is_valid()) for b in rows])
+        if entries is None or not len(entries[0]):
+            return
+        p = target(mix(entries[0]), partitions)
+        for q in np.unique(p).tolist():
+            part = [e[p == q] for e in entries]
+            sid = np.array([s for s in np.unique(part[1]).tolist() if s in bits], np.int64)
+            _, packs = deal(np.zeros(len(part[0]), np.int64), part)
+            yield by_set(np.array([q]), packs, _bits_of(sid, [bits[s] for s in sid.tolist()]))
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = _received(batches)
-        if got is None:
+        rows = list(batches)
+        bits, entries = _known_bits(rows), _received(rows)
+        if entries is None:
             return
-        key, sid, c, chosen = got
-        new_key, new_run = np.ones(len(key), bool), np.ones(len(key), bool)
-        new_key[1:] = key[1:] != key[:-1]
-        new_run[1:] = new_key[1:] | (c[1:] != c[:-1])
-        ends = lambda head: np.append(np.flatnonzero(head)[1:], len(key))[np.cumsum(head) - 1]
-        begin, count = ends(new_run), ends(new_key) - ends(new_run)  # partners: the rest of the group behind the own component
-        total = np.cumsum(count)
-        known = np.zeros(0, np.uint64)
-        names, code = np.unique(sid, return_inverse=True)
-        lo = 0
-        while lo < len(key):
-            hi = max(lo + 1, int(np.searchsorted(total, (total[lo - 1] if lo else 0) + most, side="right")))
-            n = count[lo:hi]
-            x = np.repeat(np.arange(lo, hi), n)
-            y = np.repeat(begin[lo:hi] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            use = (chosen[x] | chosen[y]) > 0
-            x, y = code[x[use]], code[y[use]]
+        known = np.isin(entries[1], np.fromiter(bits, np.int64, len(bits)))
+        entries = [e[known] for e in entries]
+        names, first, code = np.unique(entries[1], return_index=True, return_inverse=True)
+        table, size = [bits[s] for s in names.tolist()], entries[5][first]
+        seen = np.zeros(0, np.uint64)
+        for x, y in _meetings(entries):
+            x, y = code[x], code[y]
             pair = np.unique(np.minimum(x, y).astype(np.uint64) << _U(32) | np.maximum(x, y).astype(np.uint64))
-            pair = pair[~np.isin(pair, known)] if len(known) else pair
-            known = np.union1d(known, pair) if len(known) < 4 * most else known
-            yield _pairs(names[(pair >> _U(32)).astype(np.int64)], names[(pair & _U(0xFFFFFFFF)).astype(np.int64)])
-            lo = hi
+            pair = np.setdiff1d(pair, seen, assume_unique=True)
+            if len(pair):
+                x, y = (pair >> _U(32)).astype(np.int64), (pair & _U(0xFFFFFFFF)).astype(np.int64)
+                ok = _similar(table, size, x, y, percent)
+                seen = np.union1d(seen, pair) if len(seen) < 1 << 22 else pair
+                yield _pairs(names[x[ok]], names[y[ok]])
 
-    return members.mapInArrow(send, _DEALT).repartitionById(partitions, F.col("p")).mapInArrow(meet, "a long, b long").distinct()
+    open_ = members.mapInArrow(send, _DEALT).repartitionById(partitions, F.col("p")).mapInArrow(partnered, _WITH_BITS)
+    both = open_.unionByName(reps.select("sid", "bits").mapInArrow(bitmaps, _WITH_BITS))
+    met = both.repartitionById(partitions, F.col("p")).mapInArrow(attach, _WITH_BITS)
+    return met.repartitionById(partitions, F.col("p")).mapInArrow(meet, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -573,10 +696,10 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
         return out
 
     rows = src.mapInArrow(_entries(partitions), _ROW).repartitionById(partitions, F.col("p")).mapInArrow(_count(partitions), _ROW)
-    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(_allocate, "doc_id long, n long, sid long, keys binary, chosen binary")
+    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(_allocate, "doc_id long, n long, sid long, keys binary, chosen binary, before binary")
     found = kept(rows, "found")
     sets = found.where("keys is null").select("doc_id", "n", "sid")
-    members = found.where("keys is not null").select("sid", "keys", "chosen")
+    members = found.where("keys is not null").select("sid", "n", "keys", "chosen", "before")
     chosen = sets.where("n > 0 and doc_id is not null").join(members.select("sid").distinct(), "sid", "left_semi")
     chosen = chosen.groupBy("sid").agg(F.min("doc_id").alias("doc_id"))
     reps = src.join(chosen, "doc_id").select("sid", "doc_id", "text").mapInArrow(_described, "sid long, doc_id long, text string, n long, bits binary")
@@ -585,9 +708,9 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
     comp: DataFrame | None = None
     for seed in (*range(STARS), None):
         named = members.withColumn("c", F.col("sid")) if comp is None else (
-            members.join(comp.select(F.col("id").alias("sid"), "component"), "sid", "left").select("sid", "keys", "chosen", F.coalesce("component", "sid").alias("c"))
+            members.join(comp.select(F.col("id").alias("sid"), "component"), "sid", "left").select("sid", "n", "keys", "chosen", "before", F.coalesce("component", "sid").alias("c"))
         )
-        met = _across(named, partitions) if seed is None else _stars(named, seed, partitions)
+        met = _across(named, reps, percent, partitions) if seed is None else _stars(named, seed, partitions)
         new = kept(_verified(met, reps, percent), "links")
         if not new.isEmpty():
             known = new if comp is None else new.unionByName(comp.where("id <> component").select(F.col("component").alias("a"), F.col("id").alias("b")))

@@ -2,8 +2,8 @@
 
 Everything works on one numpy byte array that holds many documents one after
 another plus their offsets, so a document costs a few array operations instead of
-a Python loop.  Arrays stay small because callers walk a batch in chunks of about
-one megabyte; a longer document forms a chunk of its own.
+a Python loop.  Arrays stay small because callers walk a batch in chunks of a
+quarter of a megabyte; a longer document forms a chunk of its own.
 """
 
 from __future__ import annotations
@@ -19,7 +19,7 @@ __all__ = [
     "positional_hash", "substring_hashes", "first_and_codes", "gather_runs",
 ]
 
-CHUNK = 1 << 20
+CHUNK = 1 << 18
 _U = np.uint64
 _ODD = _U(0x9E3779B97F4A7C15 | 1)
 
