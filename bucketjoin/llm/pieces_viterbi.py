@@ -114,26 +114,6 @@ class PieceModel:
             got = known[b] = self.merge(a + b) == ([a, b] if a else [b])
         return got
 
-    def short_path(self, s: str) -> list[str]:
-        """Pieces of a text that fits the window whole: the same trellis without commits."""
-        ids, longest, stable = self.ids, self.longest, self.stable
-        back, known, last = [0], [self.after("")], [""]
-        for end in range(1, len(s) + 1):
-            for lo in range(end - longest if end > longest else 0, end):
-                t = s[lo:end]
-                if t in ids or lo == end - 1:
-                    ok = known[lo].get(t)
-                    if ok or ok is None and stable(last[lo], t):
-                        break
-            back.append(lo)
-            last.append(t)
-            known.append(self.after(t))
-        out, end = [], len(s)
-        while end:
-            out.append(last[end])
-            end = back[end]
-        return out[::-1]
-
     def emit(self, piece: str) -> list[int]:
         i = self.ids.get(piece)
         if i is not None:
@@ -161,7 +141,7 @@ class StreamingEncoder:
     def feed(self, s: str) -> list[str]:
         """Characters in, committed pieces out."""
         m, out = self.m, []
-        step = max(4 * m.longest, 64)
+        step = m.longest
         for lo in range(0, len(s), step):
             self.text += s[lo : lo + step]
             for end in range(len(self.back), len(self.text) + 1):
@@ -222,9 +202,7 @@ class StreamingEncoder:
         return out
 
     def encode(self, s: str) -> list[int]:
-        short = self.m.kind == "bpe" and len(s) <= 2 * self.m.longest and not self.text
-        pieces = self.m.short_path(s) if short else self.feed(s) + self.finish()
-        return [i for p in pieces for i in self.m.emit(p)]
+        return [i for p in self.feed(s) + self.finish() for i in self.m.emit(p)]
 
 
 GROUP = 4 << 20

@@ -12,6 +12,8 @@ __all__ = ["table", "shared_dir", "stage", "drop", "parts"]
 
 #: Spark's own switch that removes a query's shuffle files at its end.
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Bytes of rows that go to a Python worker at a time, so that long texts do not add up.
+_BATCH = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,12 +50,14 @@ def stage(df: DataFrame, label: str) -> tuple[DataFrame, str]:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/staged/{label}-{uuid.uuid4().hex}"
-    before = spark.conf.get(_CLEANUP)
+    before = {name: spark.conf.get(name) for name in (_CLEANUP, _BATCH)}
     spark.conf.set(_CLEANUP, "true")
+    spark.conf.set(_BATCH, "16m")
     try:
         df.write.parquet(path)
     finally:
-        spark.conf.set(_CLEANUP, before)
+        for name, value in before.items():
+            spark.conf.set(name, value)
     jpath, fs = _fs(spark, path)
     fs.deleteOnExit(jpath)
     return spark.read.schema(df.schema).parquet(path), path
