@@ -271,6 +271,7 @@ def _dealt(partitions: int):
                 continue
             home += 1
             t, s, n, k, h, c = got
+            h = mix(h)  # an anchor is the smallest of many hashes: its leading bits are not even
             order = np.lexsort((s, th[t], doc[t]))
             order = order[np.argsort(h[order] + c[order] * _U(3), kind="stable")]
             t, s, n, k, h, c = (x[order] for x in (t, s, n, k, h, c))

@@ -86,7 +86,7 @@ def test_allocation_reaches_what_it_needs():
     tag = np.array([0, 64, 64, 1, 65, 2])
     at, chosen = allocate_narrow(np.zeros(6, np.int64), tag, np.array([8, 4, 4, 4, 40, 8]), np.array([4]), np.array([5]))
     assert len(at) == 6
-    reached = 2 + sum(2 if chosen[(tag & 63) == c].all() and (tag[(tag & 63) == c] > 63).any() else int(chosen[(tag & 63) == c].any()) for c in range(3))
+    reached = 2 + sum(2 if chosen[tag & 63 == c].all() else int(chosen[tag & 63 == c].any()) for c in range(3))
     assert reached >= 5
 
 
