@@ -598,7 +598,8 @@ def _across(members: DataFrame, reps: DataFrame, percent: int, partitions: int)
 
     Entries without such a partner leave after a first exchange by key.  The others
     fetch the bitmap of their set in an exchange by set and are compared in a second one
-    by key, so that a large group leaves its task with the pairs that may be similar only.
+    by key, so that a large group leaves its task with the pairs that may be similar only;
+    a pair found under several subsets is merged where its hash says.
     """
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -660,12 +661,21 @@ def _across(members: DataFrame, reps: DataFrame, percent: int, partitions: int)
                 x, y = (pair >> _U(32)).astype(np.int64), (pair & _U(0xFFFFFFFF)).astype(np.int64)
                 ok = _similar(table, size, x, y, percent)
                 seen = np.union1d(seen, pair) if len(seen) < 1 << 22 else pair
-                yield _pairs(names[x[ok]], names[y[ok]])
+                a, b = names[x[ok]], names[y[ok]]
+                low, high = np.minimum(a, b), np.maximum(a, b)
+                p, packs = deal(target(mix(low.view(np.uint64) ^ mix(high.view(np.uint64))), partitions), [low, high])
+                yield pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), *packs], names=["p", "a", "b"])
+
+    def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = [[unpacked(b.column(i), np.int64)[0] for i in (1, 2)] for b in batches]
+        if got:
+            yield _pairs(*(np.concatenate(x) for x in zip(*got, strict=True)))
 
     open_ = members.mapInArrow(send, _DEALT).repartitionById(partitions, F.col("p")).mapInArrow(partnered, _WITH_BITS)
     both = open_.unionByName(reps.select("sid", "bits").mapInArrow(bitmaps, _WITH_BITS))
     met = both.repartitionById(partitions, F.col("p")).mapInArrow(attach, _WITH_BITS)
-    return met.repartitionById(partitions, F.col("p")).mapInArrow(meet, "a long, b long").distinct()
+    met = met.repartitionById(partitions, F.col("p")).mapInArrow(meet, "p int, a binary, b binary")
+    return met.repartitionById(partitions, F.col("p")).mapInArrow(once, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
