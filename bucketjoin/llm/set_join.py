@@ -38,7 +38,7 @@ _U = np.uint64
 #: Bands whose sets have fewer than ``2 ** NARROW`` shingles use one-deletion neighbourhoods; fixed with the hash.
 NARROW = 6
 #: Bytes of text whose entries are exchanged together.
-GROUP = 8 << 20
+GROUP = 4 << 20
 #: A subset that so many sets of one group hold is not sent on to be counted; it counts as most frequent.
 LOCAL_HOT = 64
 #: Rounds in which a group is linked to one of its members, before the pairs left across components.
@@ -191,14 +191,14 @@ def _entries(partitions: int):
         while lo < len(which):  # places in runs whose arrays stay small
             hi = max(lo + 1, int(np.searchsorted(cost, cost[lo] + 200_000)))
             wide, narrow, slot_need[lo:hi] = _indexed(s, size, which[lo:hi], band[lo:hi])
-            parts_.append((wide[0], wide[1] + lo, *narrow[:1], narrow[1] + lo, narrow[2]))
+            parts_.append((wide[0], (wide[1] + lo).astype(np.uint16), narrow[0], (narrow[1] + lo).astype(np.uint16), narrow[2]))
             lo = hi
         info = np.where(band < NARROW, 1 << 31, 0) | slot_need
         head = [ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64), size, sid, null.astype(np.uint8), which.astype(np.uint32), info.astype(np.uint32)]
         yield _batch([home], chunk, _HEAD, [_one(x) for x in head])
-        wk, wo, nk, no, nt = (np.concatenate([x[i] for x in parts_]) if parts_ else np.zeros(0, t) for i, t in enumerate((np.uint64, np.int64, np.uint64, np.int64, np.uint8)))
+        wk, wo, nk, no, nt = (np.concatenate([x[i] for x in parts_]) if parts_ else np.zeros(0, t) for i, t in enumerate((np.uint64, np.uint16, np.uint64, np.uint16, np.uint8)))
         parts_.clear()
-        for kind, key, cols in ((_WIDE, wk, [wo.astype(np.uint16)]), (_NARROW_ROW, nk, [no.astype(np.uint16), nt])):
+        for kind, key, cols in ((_WIDE, wk, [wo]), (_NARROW_ROW, nk, [no, nt])):
             if not len(key):
                 continue
             hot = _hot_keys(key)
