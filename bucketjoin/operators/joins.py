@@ -19,6 +19,7 @@ from . import filters
 __all__ = ["JoinSpec", "staged", "partition_first", "resident_bucket", "sort_merge", "sort_merge_materialized", "drop_materialized", "hashed_loops", "nested_loops", "index_loops", "engine_default", "auto", "METHODS"]
 
 _S_KEPT = {"right", "full", "right_anti"}
+_RESIDENT = ("inner", "left", "right", "full", "left_semi", "left_anti")
 MAX_BLOCKS = 64
 _STORED: list[str] = []
 
@@ -55,6 +56,36 @@ def _cut(df: DataFrame, keys: tuple[str, ...], basis: PartitionBasis, name: str)
     return df.withColumn(name, basis.bucket([F.col(k) for k in keys]))
 
 
+def _bucket_join(r: DataFrame, s: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Join of equal buckets with a hash table on ``r``.
+
+    The engine builds on the right side only for semi and anti joins, so there the
+    table holds the distinct keys of ``s``, all that these joins ask of it.
+    """
+    if spec.how in ("left_semi", "left_anti"):
+        keys = s.select("_sb", *spec.skeys).distinct()
+        return _join(r, keys.hint("shuffle_hash"), spec, r["_rb"] == keys["_sb"])
+    return _join(r.hint("shuffle_hash"), s, spec, r["_rb"] == s["_sb"])
+
+
+def _resident_join(r: DataFrame, s: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Join with ``r`` resident in every task; ``s`` is not exchanged for any join type.
+
+    A copy of ``r`` can't tell which of its rows met nothing anywhere.  Where that is
+    asked, the keys met are gathered (no more than ``r`` has) and ``r`` is compared with them.
+    """
+    here = F.broadcast(r)
+    if spec.how in ("inner", "right"):
+        return _join(here, s, spec)
+    keys = r.select(*spec.rkeys)
+    met = _join(s.select(*spec.skeys), F.broadcast(keys), JoinSpec(spec.skeys, spec.rkeys, "left_semi", spec.null_safe)).distinct()
+    if spec.how in ("left_semi", "left_anti"):
+        return _join(r, met.hint("shuffle_hash"), spec)
+    alone = _join(r, met.hint("shuffle_hash"), JoinSpec(spec.rkeys, spec.skeys, "left_anti", spec.null_safe))
+    alone = alone.select(*r.columns, *[F.lit(None).cast(f.dataType).alias(f.name) for f in s.schema.fields])
+    return _join(here, s, JoinSpec(spec.rkeys, spec.skeys, "inner" if spec.how == "left" else "right", spec.null_safe)).unionAll(alone)
+
+
 def engine_default(r, s, spec, mem=None, bits: int = 0, **_) -> DataFrame:
     """Whatever the engine chooses by itself: the baseline of all methods."""
     return _join(r, _filtered(r, s, spec, bits), spec)
@@ -69,7 +100,7 @@ def partition_first(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bit
     s = _filtered(r, s, spec, bits)
     basis = basis or PartitionBasis.equal(min_buckets(r.count() if r_rows is None else r_rows, mem))
     rb, sb = _cut(r, spec.rkeys, basis, "_rb"), _cut(s, spec.skeys, basis, "_sb")
-    return _join(rb.hint("shuffle_hash"), sb, spec, rb["_rb"] == sb["_sb"]).select(*_columns(r, s, spec))
+    return _bucket_join(rb, sb, spec).select(*_columns(r, s, spec))
 
 
 def staged(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bits: int = 0, r_rows: int | None = None) -> DataFrame:
@@ -80,7 +111,7 @@ def staged(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bits: int =
         raise ValueError(f"{passes} passes: staged joins suit inputs of a few times the memory")
     basis = PartitionBasis.equal(passes)
     rb, sb = _cut(r, spec.rkeys, basis, "_rb"), _cut(s, spec.skeys, basis, "_sb")
-    done = [_join(rb.where(F.col("_rb") == i).hint("shuffle_hash"), sb.where(F.col("_sb") == i), spec).select(*_columns(r, s, spec)) for i in range(passes)]
+    done = [_bucket_join(rb.where(F.col("_rb") == i), sb.where(F.col("_sb") == i), spec).select(*_columns(r, s, spec)) for i in range(passes)]
     return reduce(DataFrame.unionAll, done)
 
 
@@ -99,12 +130,15 @@ def resident_bucket(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bit
     rb, sb = _cut(r, spec.rkeys, basis, "_rb"), _cut(s, spec.skeys, basis, "_sb")
     cols = _columns(r, s, spec)
     r0, s0 = rb.where("_rb = 0"), sb.where("_sb = 0")
-    small = spec.how in ("inner", "right") and r0.count() * mem.fudge <= 1.2 * mem.rows  # beyond that bucket 0 is shuffled too
-    head = _join(F.broadcast(r0) if small else r0.hint("shuffle_hash"), s0, spec).select(*cols)
+    if spec.how in _RESIDENT and r0.count() * mem.fudge <= 1.2 * mem.rows:
+        head = _resident_join(r0.drop("_rb"), s0.drop("_sb"), spec).select(*cols)
+    elif others:  # bucket 0 is beyond the memory: it is cut like the others
+        return _bucket_join(rb, sb, spec).select(*cols)
+    else:
+        return _bucket_join(r0, s0, spec).select(*cols)
     if not others:
         return head
-    r1, s1 = rb.where("_rb > 0"), sb.where("_sb > 0")
-    return head.unionAll(_join(r1.hint("shuffle_hash"), s1, spec, r1["_rb"] == s1["_sb"]).select(*cols))
+    return head.unionAll(_bucket_join(rb.where("_rb > 0"), sb.where("_sb > 0"), spec).select(*cols))
 
 
 def sort_merge(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory | None = None, bits: int = 0, **_) -> DataFrame:
@@ -159,8 +193,10 @@ def hashed_loops(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bits:
         s = s.select(*spec.skeys).distinct()
         return reduce(DataFrame.unionAll, [_join(rb.where(F.col("_block") == i), s.hint("shuffle_hash"), spec).select(*r.columns) for i in range(blocks)])
     cols = _columns(r, s, spec)
-    hint = (lambda d: F.broadcast(d)) if mem.rows <= 5_000_000 else (lambda d: d.hint("shuffle_hash"))  # a block is at most the memory
-    return reduce(DataFrame.unionAll, [_join(hint(rb.where(F.col("_block") == i)), s, spec).select(*cols) for i in range(blocks)])
+    sizes = {x["_block"]: x["count"] for x in rb.groupBy("_block").count().collect()}  # one row for each of at most MAX_BLOCKS
+    # equal rows fall in one block, which can go beyond the memory: only a block counted to fit is sent to every task
+    hint = lambda d, i: F.broadcast(d) if sizes.get(i, 0) <= min(1.2 * mem.rows, 5_000_000) else d.hint("shuffle_hash")
+    return reduce(DataFrame.unionAll, [_join(hint(rb.where(F.col("_block") == i), i), s, spec).select(*cols) for i in range(blocks)])
 
 
 def nested_loops(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory | None = None, most_pairs: int = 500_000_000, **_) -> DataFrame:
@@ -185,7 +221,7 @@ def overflow_join(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, basis
     rb, sb = _cut(r, spec.rkeys, basis, "_rb"), _cut(s, spec.skeys, basis, "_sb")
     cols = _columns(r, s, spec)
     fine_r, fine_s = (rb.where(~F.col("_rb").isin(sorted(loops))), sb.where(~F.col("_sb").isin(sorted(loops)))) if loops else (rb, sb)
-    out = _join(fine_r.hint("shuffle_hash"), fine_s, spec, fine_r["_rb"] == fine_s["_sb"]).select(*cols)
+    out = _bucket_join(fine_r, fine_s, spec).select(*cols)
     if loops:
         hot_r, hot_s = rb.where(F.col("_rb").isin(sorted(loops))).drop("_rb"), sb.where(F.col("_sb").isin(sorted(loops))).drop("_sb")
         out = out.unionAll(hashed_loops(hot_r, hot_s, spec, mem).select(*cols))
@@ -193,7 +229,7 @@ def overflow_join(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, basis
 
 
 def auto(r: DataFrame, s: DataFrame, spec: JoinSpec, mem: Memory, bits: int = 0, **_) -> DataFrame:
-    """The resident bucket where ``r`` is within a wide range of the memory, else a complete cut; loops for tiny ``r``."""
+    """The resident bucket where ``r`` is within a wide range of the memory, else a complete cut."""
     n = r.count()
     method = resident_bucket if n * mem.fudge <= 50 * mem.rows else partition_first
     return method(r, s, spec, mem, bits=bits, r_rows=n)
