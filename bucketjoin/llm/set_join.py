@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from .blobs import deal, packed, sorted_runs, target, unpacked
 from .components import connected_components
-from .shared import drop, parts, stage
+from .shared import drop, lean, parts, stage
 from .textbytes import chunks, mix, shingles, text_column, words
 
 __all__ = ["near_duplicates", "shingle_sets", "allocate_wide", "allocate_narrow", "word_shingles", "set_bits", "most_shared"]
@@ -41,6 +41,8 @@ NARROW = 6
 GROUP = 4 << 20
 #: A subset that so many sets of one group hold is not sent on to be counted; it counts as most frequent.
 LOCAL_HOT = 64
+#: Entries of a partition that are sorted and counted at a time.
+SLICE = 500_000
 #: Rounds in which a group is linked to one of its members, before the pairs left across components.
 STARS = 2
 _HOT = 255
@@ -241,6 +243,23 @@ def _named(key: np.ndarray, partitions: int) -> np.ndarray:
 def _count(partitions: int):
     """Counts the sets of each key and sends repeated entries back to their group with the count's logarithm."""
 
+    def counted(k: int, chunk: np.ndarray, key: np.ndarray, cols: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        order, bounds = sorted_runs(key)
+        if not len(order):
+            return
+        size = np.diff(bounds)
+        marked = np.maximum.reduceat(cols[0][order] == 0xFFFF, bounds[:-1])
+        level = np.where(marked, _HOT, np.minimum(np.floor(4 * np.log2(size)), _HOT - 1)).astype(np.uint8)
+        keep = np.repeat((size > 1) | marked, size)
+        at, f = order[keep], np.repeat(level, size)[keep]
+        real = cols[0][at] != 0xFFFF
+        at, f = at[real], f[real]
+        if not len(at):
+            return
+        c, code = np.unique(chunk[at], return_inverse=True)
+        _, packs = deal(code, [key[at], cols[0][at], f, *(x[at] for x in cols[1:])])
+        yield _batch((c % partitions).astype(np.int32), c, _COUNTED if k == _WIDE else _COUNTED_NARROW, packs)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got: dict[int, list] = {_WIDE: [], _NARROW_ROW: []}
         for b in batches:
@@ -260,21 +279,13 @@ def _count(partitions: int):
         for k, rows in got.items():
             if not rows:
                 continue
-            chunk, key, *cols = (np.concatenate(c) for c in zip(*rows, strict=True))
+            every = [np.concatenate(c) for c in zip(*rows, strict=True)]
             rows.clear()
-            order, bounds = sorted_runs(key)
-            size = np.diff(bounds)
-            marked = np.maximum.reduceat(cols[0][order] == 0xFFFF, bounds[:-1])
-            level = np.where(marked, _HOT, np.minimum(np.floor(4 * np.log2(size)), _HOT - 1)).astype(np.uint8)
-            keep = np.repeat((size > 1) | marked, size)
-            at, f = order[keep], np.repeat(level, size)[keep]
-            real = cols[0][at] != 0xFFFF
-            at, f = at[real], f[real]
-            if not len(at):
-                continue
-            c, code = np.unique(chunk[at], return_inverse=True)
-            _, packs = deal(code, [key[at], cols[0][at], f, *(x[at] for x in cols[1:])])
-            yield _batch((c % partitions).astype(np.int32), c, _COUNTED if k == _WIDE else _COUNTED_NARROW, packs)
+            slices = -(-len(every[1]) // SLICE)
+            for i in range(slices):  # whole keys, a share at a time, so that what sorting takes stays small
+                mine = np.flatnonzero((every[1] & _LOW40) % _U(slices) == i)
+                chunk, key, *cols = (c[mine] for c in every)
+                yield from counted(k, chunk, key, cols)
 
     return run
 
@@ -415,7 +426,7 @@ def _verified(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
             ok = pa.array([(100 + percent) * most_shared(x, y, m, n) >= percent * (m + n) for x, y, m, n in rows], pa.bool_())
             yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(c)).filter(ok) for c in ("a", "b")], names=["a", "b"])
 
-    p = p.mapInArrow(bound, "a long, b long")
+    p = p.mapInArrow(lean(bound), "a long, b long")
     p = p.join(side("a", ["text"]), "a").join(side("b", ["text"]), "b")
 
     def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -434,7 +445,7 @@ def _verified(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
                 keep = pa.array(ok, pa.bool_())
                 yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(c)).filter(keep) for c in ("a", "b")], names=["a", "b"])
 
-    return p.mapInArrow(exact, "a long, b long")
+    return p.mapInArrow(lean(exact), "a long, b long")
 
 
 _ENTRY = {"key": np.uint64, "sid": np.int64, "c": np.int64, "chosen": np.uint8, "before": np.uint16, "n": np.int32}
@@ -516,8 +527,8 @@ def _stars(members: DataFrame, seed: int, partitions: int) -> DataFrame:
             far = c[order] != c[centre]
             yield _pairs(sid[order[far]], sid[centre[far]])
 
-    sent = members.mapInArrow(own, f"{_DEALT}, a long, b long").repartitionById(partitions, F.col("p"))
-    return sent.mapInArrow(between, "a long, b long").distinct()
+    sent = members.mapInArrow(lean(own), f"{_DEALT}, a long, b long").repartitionById(partitions, F.col("p"))
+    return sent.mapInArrow(lean(between), "a long, b long").distinct()
 
 
 def _meetings(entries: list[np.ndarray], most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -671,11 +682,11 @@ def _across(members: DataFrame, reps: DataFrame, percent: int, partitions: int)
         if got:
             yield _pairs(*(np.concatenate(x) for x in zip(*got, strict=True)))
 
-    open_ = members.mapInArrow(send, _DEALT).repartitionById(partitions, F.col("p")).mapInArrow(partnered, _WITH_BITS)
-    both = open_.unionByName(reps.select("sid", "bits").mapInArrow(bitmaps, _WITH_BITS))
-    met = both.repartitionById(partitions, F.col("p")).mapInArrow(attach, _WITH_BITS)
-    met = met.repartitionById(partitions, F.col("p")).mapInArrow(meet, "p int, a binary, b binary")
-    return met.repartitionById(partitions, F.col("p")).mapInArrow(once, "a long, b long")
+    open_ = members.mapInArrow(lean(send), _DEALT).repartitionById(partitions, F.col("p")).mapInArrow(lean(partnered), _WITH_BITS)
+    both = open_.unionByName(reps.select("sid", "bits").mapInArrow(lean(bitmaps), _WITH_BITS))
+    met = both.repartitionById(partitions, F.col("p")).mapInArrow(lean(attach), _WITH_BITS)
+    met = met.repartitionById(partitions, F.col("p")).mapInArrow(lean(meet), "p int, a binary, b binary")
+    return met.repartitionById(partitions, F.col("p")).mapInArrow(lean(once), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -705,14 +716,14 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
         made.append(path)
         return out
 
-    rows = src.mapInArrow(_entries(partitions), _ROW).repartitionById(partitions, F.col("p")).mapInArrow(_count(partitions), _ROW)
-    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(_allocate, "doc_id long, n long, sid long, keys binary, chosen binary, before binary")
+    rows = src.mapInArrow(lean(_entries(partitions)), _ROW).repartitionById(partitions, F.col("p")).mapInArrow(lean(_count(partitions)), _ROW)
+    rows = rows.repartitionById(partitions, F.col("p")).mapInArrow(lean(_allocate), "doc_id long, n long, sid long, keys binary, chosen binary, before binary")
     found = kept(rows, "found")
     sets = found.where("keys is null").select("doc_id", "n", "sid")
     members = found.where("keys is not null").select("sid", "n", "keys", "chosen", "before")
     chosen = sets.where("n > 0 and doc_id is not null").join(members.select("sid").distinct(), "sid", "left_semi")
     chosen = chosen.groupBy("sid").agg(F.min("doc_id").alias("doc_id"))
-    reps = src.join(chosen, "doc_id").select("sid", "doc_id", "text").mapInArrow(_described, "sid long, doc_id long, text string, n long, bits binary")
+    reps = src.join(chosen, "doc_id").select("sid", "doc_id", "text").mapInArrow(lean(_described), "sid long, doc_id long, text string, n long, bits binary")
     reps = kept(reps.dropDuplicates(["sid"]), "classes")
 
     comp: DataFrame | None = None
