@@ -52,3 +52,16 @@ def test_throughput_trends(spark):
     assert abs(fast["1:1", 5, 1.0].disk - 0.3) < 0.03
     slow = {r.pp: r for r in workloads.QUERIES["throughput_slow_network"](spark, "").collect() if r.design == "resident" and r.mips == 1.0}
     assert slow[15].queries_per_minute <= slow[10].queries_per_minute * 1.05 < slow[5].queries_per_minute * 2.2
+
+
+def test_page_curves_are_of_the_given_tables(spark, duck):
+    r, s = (-(-duck.execute(f"SELECT count(*) FROM {t}").fetchone()[0] // 40) for t in ("customer", "orders"))
+    got = {(x.method, x.mem_ratio): x.pages for x in workloads.QUERIES["page_curves"](spark, "/root/testdata/sf0.001").collect()}
+    assert len(got) == 48
+    assert all(p == round(cost.pages(m, r, s, max(2, round(x * r)))) for (m, x), p in got.items())
+    assert got["partition_first", 0.5] == 3 * (r + s)
+
+
+def test_page_curves_of_empty_inputs(spark):
+    none = spark.createDataFrame([(0, 0)], "r long, s long")
+    assert {x.pages for x in cost.measured_curves(none).collect()} == {0}
