@@ -65,3 +65,9 @@ def test_page_curves_are_of_the_given_tables(spark, duck):
 def test_page_curves_of_empty_inputs(spark):
     none = spark.createDataFrame([(0, 0)], "r long, s long")
     assert {x.pages for x in cost.measured_curves(none).collect()} == {0}
+
+
+def test_costs_are_of_the_given_parts(spark, duck):
+    got = workloads.QUERIES["table_of_costs"](spark, "/root/testdata/sf0.001").collect()
+    assert sum(r.n for r in got) == duck.execute("SELECT count(*) FROM part").fetchone()[0]
+    assert all(r.cost == cost.resource_cost(r.pp, r.jp, r.disks) for r in got)
