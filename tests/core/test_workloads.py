@@ -43,14 +43,14 @@ def test_costs():
 
 
 def test_throughput_trends(spark):
-    fast = {(r.design, r.pp, r.mips): r for r in workloads.QUERIES["throughput_fast_network"](spark, "").collect()}
+    fast = {(r.design, r.pp, r.mips): r for r in workloads.QUERIES["throughput_fast_network"](spark, "/root/testdata/sf0.001").collect()}
     per_cost = lambda r: r.queries_per_minute / r.cost
     best = lambda mips: max(("resident", "1:1", "2:1", "1:2"), key=lambda d: max(per_cost(r) for (x, n, m), r in fast.items() if x == d and m == mips and n > 2))
     assert best(1.0) == "1:1"
     assert best(2.0) == best(3.0) == "resident"
     assert fast["resident", 5, 1.0].cut_cpu == 1.0 and abs(fast["resident", 5, 1.0].disk - 0.2) < 0.03
     assert abs(fast["1:1", 5, 1.0].disk - 0.3) < 0.03
-    slow = {r.pp: r for r in workloads.QUERIES["throughput_slow_network"](spark, "").collect() if r.design == "resident" and r.mips == 1.0}
+    slow = {r.pp: r for r in workloads.QUERIES["throughput_slow_network"](spark, "/root/testdata/sf0.001").collect() if r.design == "resident" and r.mips == 1.0}
     assert slow[15].queries_per_minute <= slow[10].queries_per_minute * 1.05 < slow[5].queries_per_minute * 2.2
 
 
@@ -71,3 +71,14 @@ def test_costs_are_of_the_given_parts(spark, duck):
     got = workloads.QUERIES["table_of_costs"](spark, "/root/testdata/sf0.001").collect()
     assert sum(r.n for r in got) == duck.execute("SELECT count(*) FROM part").fetchone()[0]
     assert all(r.cost == cost.resource_cost(r.pp, r.jp, r.disks) for r in got)
+
+
+@pytest.mark.parametrize("name,ring,dma", [("throughput_fast_network", 80.0, 20.0)])
+def test_throughput_is_of_the_given_table(spark, duck, name, ring, dma):
+    n = duck.execute("SELECT count(*) FROM customer").fetchone()[0]
+    got = workloads.QUERIES[name](spark, "/root/testdata/sf0.001")
+    assert rows(got.columns, got.collect()) == rows(got.columns, cost.sweep(workloads._configs(spark, ring, dma), 2 * n).collect())
+
+
+def test_throughput_without_rows(spark):
+    assert {r.queries_per_minute for r in cost.sweep(workloads._configs(spark, 80.0, 20.0), 0).collect()} == {None}
