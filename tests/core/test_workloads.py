@@ -73,7 +73,7 @@ def test_costs_are_of_the_given_parts(spark, duck):
     assert all(r.cost == cost.resource_cost(r.pp, r.jp, r.disks) for r in got)
 
 
-@pytest.mark.parametrize("name,ring,dma", [("throughput_fast_network", 80.0, 20.0)])
+@pytest.mark.parametrize("name,ring,dma", [("throughput_fast_network", 80.0, 20.0), ("throughput_slow_network", 10.0, 4.0)])
 def test_throughput_is_of_the_given_table(spark, duck, name, ring, dma):
     n = duck.execute("SELECT count(*) FROM customer").fetchone()[0]
     got = workloads.QUERIES[name](spark, "/root/testdata/sf0.001")
