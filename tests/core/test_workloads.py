@@ -1,8 +1,9 @@
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from bucketjoin import workloads, workloads_more  # noqa: F401
-from bucketjoin.plans import cost
+from bucketjoin.plans import cost, simulate
 
 TABLES = "region nation customer supplier part orders lineitem events documents labels".split()
 
@@ -82,3 +83,15 @@ def test_throughput_is_of_the_given_table(spark, duck, name, ring, dma):
 
 def test_throughput_without_rows(spark):
     assert {r.queries_per_minute for r in cost.sweep(workloads._configs(spark, 80.0, 20.0), 0).collect()} == {None}
+
+
+@pytest.mark.parametrize("name,ring,dma", [("sim_event_driven", 80.0, 20.0)])
+def test_simulation_is_of_the_given_table(spark, duck, name, ring, dma):
+    n = duck.execute("SELECT count(*) FROM customer").fetchone()[0]
+    got = workloads.QUERIES[name](spark, "/root/testdata/sf0.001")
+    assert rows(got.columns, got.collect()) == rows(got.columns, simulate.event_driven(workloads._configs(spark, ring, dma), rows=n).collect())
+
+
+def test_simulation_without_rows(spark):
+    none = workloads._configs(spark, 80.0, 20.0).limit(2).withColumn("rows", F.lit(0))
+    assert {r.queries_per_minute for r in simulate.event_driven(none).collect()} == {None}
