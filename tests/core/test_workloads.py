@@ -85,7 +85,7 @@ def test_throughput_without_rows(spark):
     assert {r.queries_per_minute for r in cost.sweep(workloads._configs(spark, 80.0, 20.0), 0).collect()} == {None}
 
 
-@pytest.mark.parametrize("name,ring,dma", [("sim_event_driven", 80.0, 20.0)])
+@pytest.mark.parametrize("name,ring,dma", [("sim_event_driven", 80.0, 20.0), ("sim_event_driven_slow_network", 10.0, 4.0)])
 def test_simulation_is_of_the_given_table(spark, duck, name, ring, dma):
     n = duck.execute("SELECT count(*) FROM customer").fetchone()[0]
     got = workloads.QUERIES[name](spark, "/root/testdata/sf0.001")
