@@ -95,3 +95,10 @@ def test_simulation_is_of_the_given_table(spark, duck, name, ring, dma):
 def test_simulation_without_rows(spark):
     none = workloads._configs(spark, 80.0, 20.0).limit(2).withColumn("rows", F.lit(0))
     assert {r.queries_per_minute for r in simulate.event_driven(none).collect()} == {None}
+
+
+def test_speedup_is_of_the_given_table(spark):
+    p = workloads.QUERIES["speedup_fast_network"](spark, "/root/testdata/sf0.001")
+    assert "customer.parquet" in " ".join(p.inputFiles())
+    got = p.collect()
+    assert len(got) == 72 and all(r.linearity == r.speedup == 1.0 for r in got if r.cost == min(x.cost for x in got if (x.design, x.mips) == (r.design, r.mips)))
