@@ -17,6 +17,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .shared import lean
 from .textbytes import _BYTE, chunks, mix, positional_hash, substring_hashes, text_column, weights, words
 
 __all__ = ["template", "windows_of", "contaminated", "WINDOW"]
@@ -168,7 +169,7 @@ def _windows(df: DataFrame, widths: list[int], keep: np.ndarray | None, item: bo
                         if len(h):
                             yield _rows(b.column(0).slice(lo, hi - lo), doc[first], h, first, raw, begin, width, value, slots)
 
-    return df.mapInArrow(run, _DDL)
+    return df.mapInArrow(lean(run), _DDL)
 
 
 _BITS = 24
@@ -287,7 +288,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.5, r
     hits = found.withColumnRenamed("key", "doc_id").join(right, "h")
     # one occurrence of a passage keeps the distance between document and item positions
     one = hits.groupBy("doc_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("shift")).agg(F.collect_list(F.struct("item_pos", "width", "item_slots", "slots")).alias("w"))
-    one = one.select("doc_id", "item_id", "w").mapInArrow(_occurrences, _OCCURRENCE_DDL)
+    one = one.select("doc_id", "item_id", "w").mapInArrow(lean(_occurrences), _OCCURRENCE_DDL)
     grouped = one.groupBy("doc_id", "item_id").agg(
         F.array_distinct(F.flatten(F.collect_set("at"))).alias("at"),
         F.min("changed").alias("reparameterised"),

@@ -12,6 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .shared import lean
 from .textbytes import chunks, text_column
 
 __all__ = ["KINDS", "base_spans", "PiiModel", "train_tagger", "labelled_windows", "train_from_documents", "find_personal_data", "redact"]
@@ -440,7 +441,7 @@ def find_personal_data(docs: DataFrame, model: PiiModel | None, id_col: str = "d
                 )
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return src.mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long")
+    return src.mapInArrow(lean(run), "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long")
 
 
 _EMPTY = hashlib.sha256(b"").hexdigest()
@@ -470,4 +471,4 @@ def redact(docs: DataFrame, model: PiiModel | None, text_col: str = "text") -> D
             cols = [pa.array(out, b.schema.field(at).type) if i == at else b.column(i) for i in range(b.num_columns)]
             yield pa.RecordBatch.from_arrays(cols, schema=b.schema)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

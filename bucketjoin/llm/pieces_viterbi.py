@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .runs_table import RunsTable
+from .shared import lean
 from .textbytes import _BYTE, chunks, first_and_codes, gather_runs, positional_hash, substring_hashes, text_column
 
 __all__ = ["PieceModel", "StreamingEncoder", "encode_documents", "decode_ids", "model_of"]
@@ -317,4 +318,4 @@ def encode_documents(docs: DataFrame, model_path: str, kind: str = "bpe", with_i
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return src.mapInArrow(run, "doc_id long, n_tokens long, ids_crc32 long, round_trip boolean" + (", ids array<int>" if with_ids else ""))
+    return src.mapInArrow(lean(run), "doc_id long, n_tokens long, ids_crc32 long, round_trip boolean" + (", ids array<int>" if with_ids else ""))

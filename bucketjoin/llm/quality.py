@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .shared import lean
 from .textbytes import chunks, mix, text_column, words
 
 __all__ = ["features", "QualityModel", "fit_pu", "train_quality", "score_quality", "held_out"]
@@ -142,7 +143,7 @@ def _featured(docs: DataFrame, extra: list[str]) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1) * x.shape[1], pa.int32()), pa.array(x.ravel()))
                 yield pa.RecordBatch.from_arrays([*(b.column(i).slice(lo, hi - lo) for i in range(1 + len(extra))), lists], names=["doc_id", *extra, "x"])
 
-    return docs.select("doc_id", *extra, "text").mapInArrow(run, "doc_id long, " + "".join(f"{c} {ddl[c]}, " for c in extra) + "x array<double>")
+    return docs.select("doc_id", *extra, "text").mapInArrow(lean(run), "doc_id long, " + "".join(f"{c} {ddl[c]}, " for c in extra) + "x array<double>")
 
 
 def train_quality(docs: DataFrame, labels: DataFrame, folds: int = 5, max_positive: int = MAX_POSITIVE, max_unlabelled: int = MAX_UNLABELLED, prior: float | None = None) -> QualityModel:
@@ -183,5 +184,5 @@ def score_quality(docs: DataFrame, model: QualityModel, threshold: float = 0.3,
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(model.score(features(d, o)))], names=["doc_id", "score"])
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    out = src.mapInArrow(run, "doc_id long, score double")
+    out = src.mapInArrow(lean(run), "doc_id long, score double")
     return out.select("doc_id", held_out(folds=folds).alias("held_out"), "score", F.when(F.col("score") >= threshold, 1).otherwise(0).cast("int").alias("predicted"))
