@@ -19,14 +19,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import stage
-from .textbytes import chunks, first_and_codes, text_column, words
+from .shared import drop, lean, stage
+from .textbytes import chunks, first_and_codes, mix, text_column, words
 
-__all__ = ["HmmModel", "in_training", "word_counts", "train_hmm", "score_documents", "forward_log10", "expectations"]
+__all__ = ["HmmModel", "in_training", "word_counts", "train_hmm", "start_counts", "score_documents", "forward_log10", "expectations"]
 
 _U = np.uint64
 END = 0x0123456789ABCDEF  # key of the end token
 RARE = 4096
+PROFILE = 128  # numbers of a text's profile
 _LOW = np.arange(256, dtype=np.int64)
 _LOW[65:91] += 32
 
@@ -180,41 +181,88 @@ def _normalised(e: np.ndarray, share: np.ndarray, weight: float = 20.0, floor: f
     return e / e.sum(0)
 
 
-def _clusters(rows: list[np.ndarray], classes: int, k: int, rounds: int = 12) -> np.ndarray:
-    """Group documents by their class profiles (spherical k-means, farthest-first start): class counts per group."""
-    prof = np.zeros((len(rows), classes), np.float32)
-    for i, r in enumerate(rows):
-        np.add.at(prof[i], r, 1.0)
-    unit = np.sqrt(prof)
-    unit /= np.maximum(np.sqrt((unit**2).sum(1, keepdims=True)), 1e-9)
-    centre = [unit[int(np.argmax(prof.sum(1)))]]
-    for _ in range(1, k):
-        near = np.max([unit @ c for c in centre], axis=0)
-        centre.append(unit[int(np.argmin(near))])
-    c = np.array(centre)
-    for _ in range(rounds):
-        of = (unit @ c.T).argmax(1)
-        for j in range(k):
-            if (of == j).any():
-                c[j] = unit[of == j].sum(0)
-                c[j] /= max(float(np.sqrt((c[j] ** 2).sum())), 1e-9)
-    of = (unit @ c.T).argmax(1)
-    return np.column_stack([prof[of == j].sum(0) for j in range(k)]).astype(float)
+def _sequences(batch: pa.RecordBatch, model: HmmModel) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Class sequences of a batch's texts, end tokens included, and the length of each."""
+    data, offs = text_column(batch, "text")
+    for lo, hi, d, o in chunks(data, offs):
+        h, rare, doc = tokens(d, o)
+        yield _with_end(_lookup(model, h, rare), doc, hi - lo, len(model.emit) - 1)
+
 
+def _profiles(seq: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """A vector for each sequence: roots of its classes' counts, hashed to few places, of one length; whole numbers, so that sums are exact."""
+    at = np.repeat(np.arange(len(size)), size) * PROFILE + (mix(seq.astype(np.uint64) + _U(1)) % _U(PROFILE)).astype(np.int64)
+    x = np.sqrt(np.bincount(at, minlength=len(size) * PROFILE).reshape(-1, PROFILE))
+    return np.rint(x * (1024 / np.sqrt((x**2).sum(1, keepdims=True)))).astype(np.int16)
 
-def _class_rows(docs: DataFrame, model: HmmModel) -> list[np.ndarray]:
-    """Class sequences of a few documents, on the driver."""
+
+def _summed(profiles: DataFrame, fn, shape: tuple[int, ...]) -> np.ndarray:
+    """Sum of ``fn`` (whole numbers) over all staged profiles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(shape)
         for b in batches:
-            data, offs = text_column(b, "text")
-            for lo, hi, d, o in chunks(data, offs):
-                h, rare, doc = tokens(d, o)
-                seq, size = _with_end(_lookup(model, h, rare), doc, hi - lo, len(model.emit) - 1)
-                edge = np.concatenate(([0], np.cumsum(size)))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(edge, pa.int32()), pa.array(seq.astype(np.int32)))], names=["doc_id", "seq"])
+            for raw in b.column(0):
+                total += fn(np.frombuffer(raw.as_py(), np.int16).reshape(-1, PROFILE).astype(float))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(total.size)), pa.array(total.ravel().astype(np.int64))], names=["i", "v"])
+
+    got = profiles.mapInArrow(lean(run), "i long, v long").groupBy("i").agg(F.sum("v").alias("v")).toPandas()
+    out = np.zeros(int(np.prod(shape)))
+    out[got.i.to_numpy()] = got.v.to_numpy()
+    return out.reshape(shape)
+
+
+def _near(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
+    return (x @ centres.T).argmax(1)
+
+
+def _centres(profiles: DataFrame, k: int, rounds: int = 12) -> np.ndarray:
+    """Directions of ``k`` groups of all profiles (spherical k-means, begun on both sides of the mean along the main axes)."""
+    ones = lambda x: np.column_stack((x, np.ones(len(x))))
+    m = _summed(profiles, lambda x: ones(x).T @ ones(x), (PROFILE + 1, PROFILE + 1))
+    mean = m[-1, :-1] / m[-1, -1]
+    value, axis = np.linalg.eigh(m[:-1, :-1] / m[-1, -1] - np.outer(mean, mean))
+    c = []
+    for j in range(k):
+        v = axis[:, -1 - j // 2]
+        v = v * np.sign(v[np.abs(v).argmax()]) * np.sqrt(max(value[-1 - j // 2], 0.0))
+        c.append(mean + (v if j % 2 == 0 else -v))
+    c = np.array(c)
+    c /= np.sqrt((c**2).sum(1, keepdims=True))
+    for _ in range(rounds):
+        new = _summed(profiles, lambda x, c=c: np.eye(k)[_near(x, c)].T @ x, (k, PROFILE))
+        size = np.sqrt((new**2).sum(1, keepdims=True))
+        new = np.where(size > 0, new / np.maximum(size, 1e-9), c)  # a group that lost all its members stays where it was
+        if np.array_equal(new, c):
+            break
+        c = new
+    return c
+
+
+def start_counts(train: DataFrame, model: HmmModel, k: int) -> np.ndarray:
+    """Class counts of ``k`` groups of all training texts, each text in the group its profile is nearest to."""
+
+    def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = [_profiles(seq, size).tobytes() for seq, size in _sequences(b, model)]
+            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], names=["x"])
+
+    profiles, path = stage(train.select("text").mapInArrow(lean(profile), "x binary"), "profiles")
+    centres = _centres(profiles, k)
+    drop(train.sparkSession, path)
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(len(model.emit) * k, np.int64)
+        for b in batches:
+            for seq, size in _sequences(b, model):
+                total += np.bincount(seq * k + np.repeat(_near(_profiles(seq, size).astype(float), centres), size), minlength=len(total))
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["i", "v"])
 
-    return [np.array(r.seq) for r in sorted(docs.mapInArrow(run, "doc_id long, seq array<int>").collect(), key=lambda r: (r.doc_id, len(r.seq)))]
+    got = train.select("text").mapInArrow(lean(counted), "i long, v long").groupBy("i").agg(F.sum("v").alias("v")).toPandas()
+    out = np.zeros(len(model.emit) * k)
+    out[got.i.to_numpy()] = got.v.to_numpy()
+    return out.reshape(-1, k)
 
 
 def _e_step(train: DataFrame, model: HmmModel) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -247,12 +295,12 @@ def _e_step(train: DataFrame, model: HmmModel) -> tuple[np.ndarray, np.ndarray,
     return start, trans, emit
 
 
-def train_hmm(train: DataFrame, counts: DataFrame, states: int = 6, own_words: int = 50_000, iterations: int = 2, start_documents: int = 500) -> HmmModel:
+def train_hmm(train: DataFrame, counts: DataFrame, states: int = 6, own_words: int = 50_000, iterations: int = 2) -> HmmModel:
     """Baum-Welch over all training texts.
 
     ``own_words`` and the number of ending classes fix the model's size.  The start
-    comes from grouping ``start_documents`` documents (smallest id hashes); every
-    iteration then takes all training documents.
+    comes from grouping all training texts by their profiles; every iteration takes
+    all of them, too.
     """
     totals = counts.groupBy("r").agg(F.sum("c").alias("c"), F.count("*").alias("v")).collect()
     n, v = sum(t.c for t in totals), sum(t.v for t in totals)
@@ -274,10 +322,7 @@ def train_hmm(train: DataFrame, counts: DataFrame, states: int = 6, own_words: i
     model.trans /= model.trans.sum(1, keepdims=True)
     if not n:
         return model
-    chosen = train.select("doc_id").where("doc_id is not null").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(start_documents)
-    rows = _class_rows(train.join(F.broadcast(chosen), "doc_id").select("doc_id", "text"), model)
-    if rows:
-        model.emit = _normalised(_clusters(rows, len(share), states), share, 200.0)
+    model.emit = _normalised(start_counts(train, model, states), share, 200.0)
     for _ in range(iterations):
         start, trans, emit = _e_step(train, model)
         model.start = (start + 1.0) / (start.sum() + states)
